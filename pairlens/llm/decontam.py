@@ -19,8 +19,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import vectext as V
+from .shared import packed
 
 MATCH_WORDS, COVERAGE = 8, 0.5
 AUTOMATON_WORDS = 2_000_000
@@ -136,11 +138,11 @@ class Matcher:
         return removed, longest
 
 
-def _clean(matcher, coverage: float, at_text: int):
+def _clean(matcher, coverage: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: Matcher = matcher.value
         for batch in batches:
-            for a, b, raw, offsets in V.chunks(batch.column(at_text)):
+            for a, b, raw, offsets in V.chunks(batch.column(1)):
                 part = batch.slice(a, b - a)
                 folded = V.fold(raw)
                 starts, ends, first = V.words(folded, offsets)
@@ -148,7 +150,7 @@ def _clean(matcher, coverage: float, at_text: int):
                 total = np.concatenate([[0], np.cumsum(removed)])
                 n, gone = np.diff(first), total[first[1:]] - total[first[:-1]]
                 drop = gone > coverage * n
-                text = part.column(at_text)
+                text = part.column(1)
                 touched = np.flatnonzero(gone)
                 if touched.size:
                     values = text.to_pylist()
@@ -167,32 +169,33 @@ def _clean(matcher, coverage: float, at_text: int):
                 elif text.type != pa.string():
                     text = text.cast(pa.string())
                 action = pa.array(np.where(drop, "drop", np.where(gone > 0, "trim", "keep")))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(n), pa.array(longest), pa.array(gone), action, text], [*part.schema.names, *(f"__{k}" for k, _ in FACTS)])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), pa.array(longest), pa.array(gone), action, text], ["row", *(k for k, _ in FACTS)])
 
     return run
 
 
 def _matched(docs: DataFrame, benchmark: DataFrame, match_words: int, coverage: float, text_col: str, item_col: str) -> DataFrame:
-    """All columns of documents, then FACTS with names that begin with "__"."""
+    """(row, FACTS), row being a struct of all columns of documents."""
     items = [r[0] for r in benchmark.select(F.col(item_col).cast("string")).filter(F.col(item_col).isNotNull()).distinct().toLocalIterator()]
     matcher = docs.sparkSession.sparkContext.broadcast(Matcher(items, match_words))
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), *(f"__{k} {t}" for k, t in FACTS)])
-    return docs.mapInArrow(_clean(matcher, coverage, docs.columns.index(text_col)), schema)
+    rows = packed(docs, text=text_col)
+    schema = T.StructType([rows.schema["row"], *T._parse_datatype_string(", ".join(f"{k} {t}" for k, t in FACTS)).fields])
+    return rows.mapInArrow(_clean(matcher, coverage), schema)
 
 
 def decontamination_report(docs: DataFrame, benchmark: DataFrame, match_words: int = MATCH_WORDS, coverage: float = COVERAGE, id_col: str = "doc_id", text_col: str = "text", item_col: str = "text") -> DataFrame:
     """One row a document: words, longest match, removed words, action (keep, trim, drop) and the text that is left (null if dropped)."""
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
-    return _matched(rows, benchmark, match_words, coverage, "text", item_col).select("doc_id", *(F.col(f"__{k}").alias(k) for k, _ in FACTS))
+    return _matched(rows, benchmark, match_words, coverage, "text", item_col).select("row.doc_id", *(k for k, _ in FACTS))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, match_words: int = MATCH_WORDS, coverage: float = COVERAGE, text_col: str = "text", item_col: str = "text", chars_col: str = "n_chars") -> DataFrame:
     """The documents' own columns without benchmark passages: dropped ones gone, trimmed ones with their new text and, if there is such a column, their new number of characters."""
-    rows = _matched(docs, benchmark, match_words, coverage, text_col, item_col).filter("__action <> 'drop'")
-    new = {text_col: F.col("__clean_text")}
+    rows = _matched(docs, benchmark, match_words, coverage, text_col, item_col).filter("action <> 'drop'")
+    new = {text_col: F.col("clean_text")}
     if chars_col in docs.columns:
-        new[chars_col] = F.when(F.col("__action") == "trim", F.length("__clean_text").cast(docs.schema[chars_col].dataType)).otherwise(F.col(chars_col))
-    return rows.select(*(new.get(c, F.col(c)).alias(c) for c in docs.columns))
+        new[chars_col] = F.when(F.col("action") == "trim", F.length("clean_text").cast(docs.schema[chars_col].dataType)).otherwise(F.col(f"row.`{chars_col}`"))
+    return rows.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns))
 
 
 SQL = rf"""

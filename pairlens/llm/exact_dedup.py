@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import keyed_join, materialise
+from .shared import keyed_join, materialise, packed, unpacked
 
 COUNTERS = 1000
 MERGE_WIDTH = 1000
@@ -73,8 +73,8 @@ def survivors(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_c
 def drop_exact_duplicates(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents' rows whose id stays, with all their columns; rows of one id and one text stay together."""
     kept = materialise(survivors(docs, k, id_col, text_col).select(F.col("doc_id").alias("__keep")).filter("__keep IS NOT NULL").distinct())
-    rows = docs.withColumn("__keep", F.col(id_col).cast("bigint"))
-    return keyed_join(rows, kept, "__keep", "left_semi", kept.count()).drop("__keep")
+    rows = packed(docs, id=id_col).withColumn("__keep", F.col("id").cast("bigint"))
+    return unpacked(keyed_join(rows, kept, "__keep", "left_semi", kept.count()))
 
 
 SQL = f"""

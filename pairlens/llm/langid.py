@@ -18,8 +18,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import vectext as V
+from .shared import packed, unpacked
 
 TRAIN_DOCS, MAX_WORDS, MAX_GRAMS, MAX_GRAM = 20_000, 40_000, 60_000, 4
 BACKOFF = 0.4
@@ -194,14 +196,13 @@ class Scorer:
         return out[:, :k], n, out[:, k]
 
 
-def _identify(shared, at_text: int):
+def _identify(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model: Model = shared.value
         scorer = Scorer.of(model)
         langs = np.array([*model.langs, None], object)
         for batch in batches:
-            for a, b, raw, offsets in V.chunks(batch.column(at_text)):
-                part = batch.slice(a, b - a)
+            for a, b, raw, offsets in V.chunks(batch.column(1)):
                 scores, n, share = scorer.score(raw, offsets)
                 k = scores.shape[1]
                 if k:
@@ -215,33 +216,34 @@ def _identify(shared, at_text: int):
                     best, top, margin, ok = np.zeros(b - a, int), np.zeros(b - a), np.zeros(b - a), np.zeros(b - a, bool)
                 yield pa.RecordBatch.from_arrays(
                     [
-                        *part.columns,
+                        batch.column(0).slice(a, b - a),
                         pa.array(langs[np.where(ok, best, k)].tolist(), pa.string()),
                         pa.array(top, mask=n == 0),
                         pa.array(np.where(np.isfinite(margin), margin, 0), mask=n == 0),
                         pa.array(n),
                         pa.array(share),
                     ],
-                    [*part.schema.names, *(f"__{x.split()[0]}" for x in FACTS.split(", "))],
+                    ["row", *(x.split()[0] for x in FACTS.split(", "))],
                 )
 
     return run
 
 
 def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
-    """All columns of documents, and __pred_lang (null if rejected), __score, __margin, __n_words, __known_share. A map without shuffle."""
+    """(row, pred_lang (null if rejected), score, margin, n_words, known_share), row being a struct of all columns. A map without shuffle."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), *(f"__{x}" for x in FACTS.split(", "))])
-    return docs.mapInArrow(_identify(shared, docs.columns.index(text_col)), schema)
+    rows = packed(docs, text=text_col)
+    schema = T.StructType([rows.schema["row"], *T._parse_datatype_string(FACTS).fields])
+    return rows.mapInArrow(_identify(shared), schema)
 
 
 def language_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """Train on the labelled rows and give one row a document: its predicted language, score, margin, words and known share."""
     model = train(docs, TRAIN_DOCS, id_col, text_col, lang_col)
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
-    return identify(rows, model).select("doc_id", *(F.col(f"__{x.split()[0]}").alias(x.split()[0]) for x in FACTS.split(", ")))
+    return identify(rows, model).select("row.doc_id", *(x.split()[0] for x in FACTS.split(", ")))
 
 
 def keep_identified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """The documents that aren't rejected, with their own columns."""
-    return identify(docs, train(docs, TRAIN_DOCS, id_col, text_col, lang_col), text_col).filter("__pred_lang IS NOT NULL").select(*docs.columns)
+    return unpacked(identify(docs, train(docs, TRAIN_DOCS, id_col, text_col, lang_col), text_col).filter("pred_lang IS NOT NULL"))

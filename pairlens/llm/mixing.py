@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import BROADCAST_IDS
+from .shared import BROADCAST_IDS, packed, unpacked
 
 SEED = 7
 SCALE = 1 << 52
@@ -42,22 +42,27 @@ def rates(docs: DataFrame, weights: dict[str, float] | None = None, budget: int
     return by.crossJoin(F.broadcast(total)).select("source", "tokens", F.when(F.col("tokens") > 0, rate).otherwise(1.0).alias("rate"))
 
 
-def mix(docs: DataFrame, weights: dict[str, float] | None = None, budget: int | None = None, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """All columns of documents and __rate, __copy (1, 2, ..): a row for each copy. The documents themselves aren't shuffled."""
+def _copies(docs: DataFrame, weights: dict[str, float] | None, budget: int | None, seed: int, id_col: str, text_col: str, source_col: str) -> DataFrame:
+    """(row, id, source, rate, n, copy): the documents themselves aren't shuffled."""
     table = rates(docs, weights, budget, text_col, source_col)
     # few rows, and fixed from here on
     rows = table.limit(BROADCAST_IDS + 1).collect()
-    rate = docs.sparkSession.createDataFrame([(r.source, r.rate) for r in rows], "__source STRING, __rate DOUBLE")
-    rate = F.broadcast(rate) if len(rows) <= BROADCAST_IDS else table.select(F.col("source").alias("__source"), F.col("rate").alias("__rate"))
-    whole = F.floor("__rate").cast("int")
-    copies = whole + (draw(F.col(id_col), seed) < F.col("__rate") - whole).cast("int")
-    joined = docs.join(rate, F.col(source_col).cast("string").eqNullSafe(F.col("__source"))).drop("__source")
-    return joined.withColumn("__n", copies).filter("__n > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__n")))).drop("__n")
+    small = len(rows) <= BROADCAST_IDS
+    rate = F.broadcast(docs.sparkSession.createDataFrame([(r.source, r.rate) for r in rows], "s STRING, rate DOUBLE")) if small else table.select(F.col("source").alias("s"), "rate")
+    whole = F.floor("rate").cast("int")
+    copies = whole + (draw(F.col("id"), seed) < F.col("rate") - whole).cast("int")
+    joined = packed(docs, id=id_col, source=source_col).join(rate, F.col("source").cast("string").eqNullSafe(F.col("s"))).withColumn("n", copies)
+    return joined.filter("n > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n"))))
+
+
+def mix(docs: DataFrame, weights: dict[str, float] | None = None, budget: int | None = None, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """A row for each copy, with the columns of documents."""
+    return unpacked(_copies(docs, weights, budget, seed, id_col, text_col, source_col))
 
 
 def mixed_documents(docs: DataFrame) -> DataFrame:
     """The query: every copy with the documents' columns, its number and its source's rate."""
-    return mix(docs).withColumn("rate", F.round("__rate", 9)).withColumnRenamed("__copy", "copy").drop("__rate")
+    return unpacked(_copies(docs, None, None, SEED, "doc_id", "text", "source").withColumn("rate", F.round("rate", 9)), "copy", "rate")
 
 
 SQL = f"""

@@ -18,7 +18,7 @@ from collections import defaultdict
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import BROADCAST_IDS
+from .shared import BROADCAST_IDS, packed, unpacked
 
 BLOCKS, NEW_SHARDS, ROOM = 256, 4, 1.05
 PLAN = "__shard STRING, __block INT, __to STRING"
@@ -147,8 +147,9 @@ def plan(docs: DataFrame, shard_col: str = "source", capacities: dict[str, int]
 def apply_plan(docs: DataFrame, moves: DataFrame, shard_col: str = "source", id_col: str = "doc_id") -> DataFrame:
     """All columns of documents, old_shard, new_shard and moved. A map-side join, as long as the plan's size allows it."""
     small = moves.count() <= BROADCAST_IDS
-    rows = docs.withColumn("__shard", shard_name(F.col(shard_col))).withColumn("__block", block_of(F.col(id_col)))
-    return rows.join(F.broadcast(moves) if small else moves, ["__shard", "__block"]).select(*docs.columns, F.col("__shard").alias("old_shard"), F.col("__to").alias("new_shard"), (F.col("__shard") != F.col("__to")).alias("moved"))
+    rows = packed(docs, shard=shard_col, id=id_col).select("row", shard_name(F.col("shard")).alias("__shard"), block_of(F.col("id")).alias("__block"))
+    rows = rows.join(F.broadcast(moves) if small else moves, ["__shard", "__block"])
+    return unpacked(rows.withColumns({"old_shard": F.col("__shard"), "new_shard": F.col("__to"), "moved": F.col("__shard") != F.col("__to")}), "old_shard", "new_shard", "moved")
 
 
 def rewrite(resharded: DataFrame, folder: str) -> list[str]:

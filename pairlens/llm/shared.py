@@ -27,6 +27,17 @@ def materialise(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def packed(docs: DataFrame, **columns: str) -> DataFrame:
+    """(row STRUCT of all columns, named columns): so that no column of the input can clash with an operator's own."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), *[F.col(f"`{c}`").alias(k) for k, c in columns.items()])
+
+
+def unpacked(rows: DataFrame, *extra: str) -> DataFrame:
+    """The struct's columns again, then the extra ones, which replace columns of their names."""
+    names = [c for c in rows.schema["row"].dataType.names if c not in extra]
+    return rows.select(*[F.col(f"row.`{c}`").alias(c) for c in names], *extra)
+
+
 #: Rows of (BIGINT) ids up to which a side is broadcast; beyond it the same join shuffles.
 BROADCAST_IDS = 4_000_000
 
