@@ -51,7 +51,7 @@ def frequent_keys(keys: DataFrame, k: int = COUNTERS) -> DataFrame:
     while width > MERGE_WIDTH:  # summaries of thousands of partitions are merged in levels
         width = -(-width // MERGE_WIDTH)
         parts = parts.repartition(width, F.spark_partition_id()).mapInArrow(_summary(k), "key BIGINT, n BIGINT")
-    return parts.coalesce(1).mapInArrow(_summary(k), "key BIGINT, n BIGINT")
+    return parts.repartition(1).mapInArrow(_summary(k), "key BIGINT, n BIGINT")
 
 
 def survivors(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
