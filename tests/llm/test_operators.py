@@ -7,6 +7,7 @@ import random
 import numpy as np
 import pytest
 from conftest import DATA, rows_of
+from pyspark.sql import functions as F
 
 from pairlens.llm import bpe, decontam, exact_dedup, langid, license_scan, mixing, ngram_join, queries, resharding, token_counts, token_store, warc_store
 from pairlens.llm import vectext as V
@@ -126,6 +127,14 @@ def test_jaccard_tiles_cover_a_large_block(spark, monkeypatch):
     assert ngram_join.drop_near_duplicates(df).count() == 1
 
 
+def test_copies_with_words_changed_cut_or_inserted_pair(spark):
+    ids = [81, 584, 636, 1093, 1438, 2643, 2723, 4774, 6487, 6970, 9154]
+    df = spark.read.parquet(f"{DATA}/sf0.1/documents.parquet").filter(F.col("doc_id").isin(ids))
+    got = {tuple(r) for r in ngram_join.jaccard_pairs(df).collect()}
+    assert got == brute_pairs([(r.doc_id, r.text) for r in df.collect()], ngram_join.N, ngram_join.THRESHOLD)
+    assert {(584, 636), (584, 6970), (1093, 4774), (2643, 9154), (2723, 6487), (81, 1438)} <= {r[:2] for r in got}
+
+
 def test_near_duplicates_keep_the_least_id_and_all_columns(odd):
     df = odd[0]
     kept = ngram_join.drop_near_duplicates(df)
