@@ -22,6 +22,7 @@ def _over(name: str, f: Callable[[DataFrame], DataFrame]) -> Query:
 def queries() -> dict[str, Query]:
     return {
         "op1_ngram_jaccard_join": _over("documents", ngram_join.jaccard_pairs),
+        "op1_ngram_jaccard_all_pairs": _over("documents", ngram_join.all_pairs),
         "op2_decontamination": lambda spark, sf_dir: decontam.decontamination_report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark")),
         "op3_license_scan": _over("documents", license_scan.scan),
         "op4_language_id": _over("documents", langid.language_report),
@@ -37,6 +38,7 @@ def queries() -> dict[str, Query]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_ngram_jaccard_join": ngram_join.SQL,
+        "op1_ngram_jaccard_all_pairs": ngram_join.ALL_SQL,
         "op2_decontamination": decontam.SQL,
         "op3_license_scan": license_scan.sql(),
         "op5_source_mixing": mixing.SQL,

@@ -127,6 +127,30 @@ def test_jaccard_tiles_cover_a_large_block(spark, monkeypatch):
     assert ngram_join.drop_near_duplicates(df).count() == 1
 
 
+def brute_all_pairs(rows, n, threshold):
+    sets = set()
+    for i, t in rows:
+        w = V.python_words(t)
+        if i is not None and w:
+            sets.add((i, frozenset([" ".join(w)] if len(w) < n else [" ".join(w[k : k + n]) for k in range(len(w) - n + 1)])))
+    return {(min(i, j), max(i, j), len(s & r), len(s | r)) for (i, s), (j, r) in itertools.combinations(sets, 2) if i != j and len(s & r) >= threshold * len(s | r) - 1e-9}
+
+
+@pytest.mark.parametrize("tile", [ngram_join.TILE, 2])
+def test_all_pairs_has_every_pair_of_copies_and_near_copies(spark, odd, monkeypatch, tile):
+    rng = random.Random(12)
+    base = sentence(rng, 80)
+    near, far = base.rsplit(" ", 6)[0] + " and an end", sentence(rng, 40)
+    rows = [(i, (base, near, far, base + " x")[0 if i < 50 else 1 if i < 80 else 2 if i < 100 else 3]) for i in range(101)]
+    rows += [(3, near), (3, base), (90, base)]
+    monkeypatch.setattr(ngram_join, "CHUNK", 7)
+    monkeypatch.setattr(ngram_join, "TILE", tile)
+    for df in (spark.createDataFrame(rows, "doc_id BIGINT, text STRING"), odd[0]):
+        want = brute_all_pairs([(r.doc_id, r.text) for r in df.collect()], ngram_join.N, ngram_join.THRESHOLD)
+        got = [tuple(r) for r in ngram_join.all_pairs(df).collect()]
+        assert len(got) == len(set(got)) and set(got) == want
+
+
 def test_copies_with_words_changed_cut_or_inserted_pair(spark):
     ids = [81, 584, 636, 1093, 1438, 2643, 2723, 4774, 6487, 6970, 9154]
     df = spark.read.parquet(f"{DATA}/sf0.1/documents.parquet").filter(F.col("doc_id").isin(ids))
