@@ -3,7 +3,7 @@
 Old shards hold bytes, new shards have capacities. A flow network (source -> old shards -> new shards -> sink) with a cost a byte on each old-new arc,
 nothing where the new shard takes over the old one's place, gives the transfers that move the fewest bytes; they are then filled with blocks, a block
 being the rows of a shard with the same id hash modulo BLOCKS. One aggregate gives the blocks' sizes; the plan, a table of blocks, is broadcast
-to the rows; only files of shards that gain or lose blocks are written again.
+to the rows; only files of shards that gain or lose blocks are written again, to a fresh folder whose manifest names the files of the others.
 
 A row's size is its text's bytes, null and empty texts having none. A null shard is a shard of its own (named ""); rows with a null id are one block of their shard, rows that repeat an id
 stay together. An empty table has an empty plan. Capacities smaller than the data in all are an error; as blocks are whole, a shard may end above its
@@ -18,7 +18,7 @@ from collections import defaultdict
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import BROADCAST_IDS, packed, unpacked
+from .shared import BROADCAST_IDS, packed, shared_dir, unpacked
 
 BLOCKS, NEW_SHARDS, ROOM = 256, 4, 1.05
 PLAN = "__shard STRING, __block INT, __to STRING"
@@ -152,16 +152,41 @@ def apply_plan(docs: DataFrame, moves: DataFrame, shard_col: str = "source", id_
     return unpacked(rows.withColumns({"old_shard": F.col("__shard"), "new_shard": F.col("__to"), "moved": F.col("__shard") != F.col("__to")}), "old_shard", "new_shard", "moved")
 
 
-def rewrite(resharded: DataFrame, folder: str) -> list[str]:
-    """Write the files of shards that gained or lost rows, by new_shard below ``folder``; returns their names. Untouched shards aren't read into it."""
-    moved = resharded.filter("moved")
-    touched = sorted({x for r in moved.select("old_shard", "new_shard").distinct().collect() for x in r})
+def rewrite(resharded: DataFrame, folder: str, touched: list[str] | None = None) -> list[str]:
+    """Write the files of shards that gained or lost rows, by shard below the fresh ``folder``; returns their names. Untouched shards aren't read into it.
+
+    A folder that exists is an error, as nothing of a store may be overwritten. The directories are named by __shard; new_shard stays a column.
+    """
+    if touched is None:
+        moved = resharded.filter("moved")
+        touched = sorted({x for r in moved.select("old_shard", "new_shard").distinct().collect() for x in r})
     if touched:
-        rows = resharded.filter(F.col("new_shard").isin(touched)).drop("moved", "old_shard")
-        rows.write.mode("overwrite").partitionBy("new_shard").parquet(folder)
+        rows = resharded.filter(F.col("new_shard").isin(touched)).withColumn("__shard", F.col("new_shard"))
+        rows.write.partitionBy("__shard").parquet(folder)
     return touched
 
 
+def reshard(docs: DataFrame, folder: str) -> DataFrame:
+    """Rewrite the affected shards of documents below ``folder`` and read all rows back: theirs from the new files, the others' from where they are.
+
+    ``folder``/manifest has (shard, path) rows: the directory of the rewritten shards, or an input file that still holds rows of an untouched one.
+    """
+    spark = docs.sparkSession
+    moves = plan(docs)
+    touched = sorted({x for r in moves.filter("__shard <> __to").collect() for x in (r["__shard"], r["__to"])})
+    labelled = apply_plan(docs, moves)
+    rewrite(labelled, f"{folder}/shards", touched)
+    kept = labelled.filter(~F.col("new_shard").isin(touched))
+    names = [r[0] for r in moves.select("__to").distinct().collect()]
+    files = docs.select(shard_name(F.col("source")).alias("shard"), F.input_file_name().alias("path")).filter(~F.col("shard").isin(touched)).distinct()
+    new = spark.createDataFrame([(x, f"{folder}/shards") for x in touched], "shard STRING, path STRING")
+    (new.unionByName(files) if set(names) - set(touched) else new).write.parquet(f"{folder}/manifest")
+    if not touched:
+        return kept
+    written = spark.read.schema(labelled.schema).parquet(f"{folder}/shards").select(*[F.col(f"`{c}`") for c in labelled.columns])
+    return written.unionByName(kept) if set(names) - set(touched) else written
+
+
 def resharded_documents(docs: DataFrame) -> DataFrame:
-    """The query: every document with its old and new shard, sources being the old shards."""
-    return apply_plan(docs, plan(docs))
+    """The query: every document with its old and new shard, sources being the old shards, read from the shared folder once the affected shards are rewritten."""
+    return reshard(docs, shared_dir(docs.sparkSession))

@@ -446,6 +446,34 @@ def test_resharding_fits_and_rewrites(spark, odd, tmp_path):
     assert resharding.resharded_documents(odd[0]).count() == odd[0].count()
 
 
+def test_the_resharding_query_rewrites_the_affected_shards(spark, odd, tmp_path, monkeypatch):
+    folder = f"{tmp_path}/store"
+    monkeypatch.setattr(resharding, "shared_dir", lambda _: f"file://{folder}")
+    out = resharding.resharded_documents(odd[0])
+    again = spark.read.parquet(f"file://{folder}/shards")
+    touched = {r.shard for r in spark.read.parquet(f"file://{folder}/manifest").collect() if r.path.endswith("/shards")}
+    assert touched and {r.new_shard for r in again.select("new_shard").collect()} <= touched
+    assert rows_of(out.select(odd[0].columns)) == rows_of(odd[0])
+    assert out.filter("old_shard = ''").count() == odd[0].filter("source IS NULL").count()
+    assert again.count() == out.filter(out.new_shard.isin(list(touched))).count()
+    with pytest.raises(Exception, match="(?i)exists"):
+        resharding.rewrite(out, f"file://{folder}/shards")
+    assert spark.read.parquet(f"file://{folder}/shards").count() == again.count()
+
+
+def test_untouched_shards_stay_in_their_files(spark, tmp_path, monkeypatch):
+    rows = [(i, "x" * (900 if i < 40 else 1), "big" if i < 40 else "small") for i in range(60)]
+    spark.createDataFrame(rows, "doc_id BIGINT, text STRING, source STRING").write.parquet(f"file://{tmp_path}/in")
+    docs = spark.read.parquet(f"file://{tmp_path}/in")
+    p = resharding.plan
+    monkeypatch.setattr(resharding, "plan", lambda d: p(d, capacities={"big": 20_000, "small": 20, "new": 20_000}))
+    out = resharding.reshard(docs, f"file://{tmp_path}/out")
+    manifest = {r.shard: r.path for r in spark.read.parquet(f"file://{tmp_path}/out/manifest").collect()}
+    assert set(manifest) == {"big", "small", "new"} and "/in/" in manifest["small"]
+    assert {r.new_shard for r in spark.read.parquet(f"file://{tmp_path}/out/shards").collect()} == {"big", "new"}
+    assert rows_of(out.select(docs.columns)) == rows_of(docs)
+
+
 # ---- 10
 
 
