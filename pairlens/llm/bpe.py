@@ -12,15 +12,17 @@ import numpy as np
 import pyarrow as pa
 
 from . import vectext as V
+from .shared import CACHES
 
 TOKENIZER = "byte_bpe_50k.tiktoken"
-CACHE_PIECES = 1_000_000
+CACHE_PIECES = 250_000
 _L, _N, _O, _S = 0, 1, 2, 3
 _CLASS = np.full(256, _O, np.uint8)
 _CLASS[[*range(65, 91), *range(97, 123), *range(128, 256)]] = _L
 _CLASS[48:58] = _N
 _CLASS[[9, 10, 11, 12, 13, 32]] = _S
 _loaded: dict[str, Bpe] = {}
+CACHES["bpe"] = _loaded.clear
 
 
 def tokenizer_path(name: str = TOKENIZER) -> str:
@@ -92,7 +94,8 @@ class Bpe:
         self.token_bytes = np.zeros(self.vocabulary, np.int64)
         for token, k in ranks.items():
             self.token_bytes[k] = len(token)
-        self._clear()
+        self.hashes, self.at = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.starts, self.ids, self.n_ids = np.zeros(1, np.int64), np.zeros(1 << 16, self.dtype), 0
 
     @staticmethod
     def load(name: str) -> Bpe:
@@ -100,26 +103,19 @@ class Bpe:
             _loaded[name] = Bpe(tokenizer_path(name))
         return _loaded[name]
 
-    def _clear(self) -> None:
-        self.hashes, self.at = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        self.starts, self.ids, self.n_ids = np.zeros(1, np.int64), np.zeros(1 << 16, self.dtype), 0
-
-    def _learn(self, hashes: np.ndarray, data: bytes, starts: list[int], ends: list[int]) -> None:
-        if self.hashes.size > CACHE_PIECES:
-            self._clear()
+    def _learn(self, data: bytes, starts: list[int], ends: list[int]) -> np.ndarray:
+        """Encode pieces and append their ids; returns their numbers."""
         encode = self.encoding._encode_single_piece
         got = [encode(data[a:b]) for a, b in zip(starts, ends)]
         flat = np.fromiter((i for x in got for i in x), self.dtype)
         need = self.n_ids + flat.size
         if need > self.ids.size:
-            self.ids = np.concatenate([self.ids[: self.n_ids], np.zeros(2 * need, self.dtype)])
+            self.ids = np.concatenate([self.ids[: self.n_ids], np.zeros(need - self.n_ids + need // 4, self.dtype)])
         self.ids[self.n_ids : need] = flat
         self.n_ids = need
         k = self.starts.size - 1
         self.starts = np.concatenate([self.starts, self.starts[-1] + np.cumsum([len(x) for x in got])])
-        put = np.searchsorted(self.hashes, hashes)
-        self.hashes = np.insert(self.hashes, put, hashes)
-        self.at = np.insert(self.at, put, np.arange(k, k + hashes.size))
+        return np.arange(k, k + len(got))
 
     def encode(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in order, first id of each text (n + 1))."""
@@ -129,28 +125,33 @@ class Bpe:
         if slow.any():
             fast = ~slow[doc]
             starts, ends, doc = starts[fast], ends[fast], doc[fast]
-        import pandas as pd
-
-        code, seen = pd.factorize(V.span_hashes(raw, starts, ends))
+        code, seen = V.factorize(V.span_hashes(raw, starts, ends))
         put = np.searchsorted(self.hashes, seen)
         known = np.zeros(seen.size, bool)
         inside = put < self.hashes.size
         known[inside] = self.hashes[put[inside]] == seen[inside]
-        if not known.all():
+        number, kept, new = np.zeros(seen.size, np.int64), (self.starts.size, self.n_ids), np.flatnonzero(~known)
+        number[known] = self.at[put[known]]
+        # a full cache stays as it is: the pieces that came first are the common ones
+        full = self.hashes.size + new.size > CACHE_PIECES or self.n_ids > 8 * CACHE_PIECES
+        if new.size:
             where = np.full(seen.size, -1)
             where[code[::-1]] = np.arange(code.size)[::-1]
-            new = np.flatnonzero(~known)
-            if self.hashes.size + new.size > CACHE_PIECES:
-                self._clear()
-                new = np.arange(seen.size)
             new = new[np.argsort(seen[new])]
-            self._learn(seen[new], raw.tobytes(), starts[where[new]].tolist(), ends[where[new]].tolist())
-            put = np.searchsorted(self.hashes, seen)
-        entry = self.at[put][code] if seen.size else np.zeros(0, np.int64)
+            number[new] = self._learn(raw.tobytes(), starts[where[new]].tolist(), ends[where[new]].tolist())
+            if not full:
+                put = np.searchsorted(self.hashes, seen[new])
+                self.hashes = np.insert(self.hashes, put, seen[new])
+                self.at = np.insert(self.at, put, number[new])
+        entry = number[code]
         begin = self.starts[entry]
         size = self.starts[entry + 1] - begin
         total = np.cumsum(size)
         ids = self.ids[np.repeat(begin - total + size, size) + np.arange(int(total[-1]) if total.size else 0)]
+        if full:
+            self.starts, self.n_ids = self.starts[: kept[0]].copy(), kept[1]
+            if self.ids.size > self.n_ids + (1 << 20):
+                self.ids = self.ids[: self.n_ids].copy()
         per = np.bincount(doc, weights=size, minlength=slow.size).astype(np.int64)
         if slow.any():
             parts, fast_first = [], np.concatenate([[0], np.cumsum(per)])

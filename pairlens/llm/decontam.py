@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import vectext as V
-from .shared import packed
+from .shared import lean, packed
 
 MATCH_WORDS, COVERAGE = 8, 0.5
 AUTOMATON_WORDS = 2_000_000
@@ -138,11 +138,11 @@ class Matcher:
         return removed, longest
 
 
-def _clean(matcher, coverage: float):
+def _clean(matcher, coverage: float, text_col: str = "text"):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: Matcher = matcher.value
         for batch in batches:
-            for a, b, raw, offsets in V.chunks(batch.column(1)):
+            for a, b, raw, offsets in V.chunks(batch.column(0).field(text_col)):
                 part = batch.slice(a, b - a)
                 folded = V.fold(raw)
                 starts, ends, first = V.words(folded, offsets)
@@ -150,7 +150,7 @@ def _clean(matcher, coverage: float):
                 total = np.concatenate([[0], np.cumsum(removed)])
                 n, gone = np.diff(first), total[first[1:]] - total[first[:-1]]
                 drop = gone > coverage * n
-                text = part.column(1)
+                text = part.column(0).field(text_col)
                 touched = np.flatnonzero(gone)
                 if touched.size:
                     values = text.to_pylist()
@@ -178,9 +178,9 @@ def _matched(docs: DataFrame, benchmark: DataFrame, match_words: int, coverage:
     """(row, FACTS), row being a struct of all columns of documents."""
     items = [r[0] for r in benchmark.select(F.col(item_col).cast("string")).filter(F.col(item_col).isNotNull()).distinct().toLocalIterator()]
     matcher = docs.sparkSession.sparkContext.broadcast(Matcher(items, match_words))
-    rows = packed(docs, text=text_col)
+    rows = packed(docs)
     schema = T.StructType([rows.schema["row"], *T._parse_datatype_string(", ".join(f"{k} {t}" for k, t in FACTS)).fields])
-    return rows.mapInArrow(_clean(matcher, coverage), schema)
+    return rows.mapInArrow(lean(_clean(matcher, coverage, text_col)), schema)
 
 
 def decontamination_report(docs: DataFrame, benchmark: DataFrame, match_words: int = MATCH_WORDS, coverage: float = COVERAGE, id_col: str = "doc_id", text_col: str = "text", item_col: str = "text") -> DataFrame:

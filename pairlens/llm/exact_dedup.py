@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import keyed_join, materialise, packed, unpacked
+from .shared import keyed_join, lean, materialise, packed, unpacked
 
 COUNTERS = 1000
 MERGE_WIDTH = 1000
@@ -46,12 +46,12 @@ def _summary(k: int):
 
 def frequent_keys(keys: DataFrame, k: int = COUNTERS) -> DataFrame:
     """(key, n) with at most k rows: every key of more than rows / (k + 1) rows is there. ``keys``: key BIGINT, n BIGINT."""
-    parts = keys.mapInArrow(_summary(k), "key BIGINT, n BIGINT")
+    parts = keys.mapInArrow(lean(_summary(k)), "key BIGINT, n BIGINT")
     width = keys.rdd.getNumPartitions()
     while width > MERGE_WIDTH:  # summaries of thousands of partitions are merged in levels
         width = -(-width // MERGE_WIDTH)
-        parts = parts.repartition(width, F.spark_partition_id()).mapInArrow(_summary(k), "key BIGINT, n BIGINT")
-    return parts.repartition(1).mapInArrow(_summary(k), "key BIGINT, n BIGINT")
+        parts = parts.repartition(width, F.spark_partition_id()).mapInArrow(lean(_summary(k)), "key BIGINT, n BIGINT")
+    return parts.repartition(1).mapInArrow(lean(_summary(k)), "key BIGINT, n BIGINT")
 
 
 def survivors(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -21,11 +21,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import vectext as V
-from .shared import packed, unpacked
+from .shared import CACHES, lean, packed, unpacked
 
 TRAIN_DOCS, MAX_WORDS, MAX_GRAMS, MAX_GRAM = 20_000, 40_000, 60_000, 4
 BACKOFF = 0.4
-CACHE_WORDS = 400_000
+CACHE_WORDS = 100_000
 FACTS = "pred_lang STRING, score DOUBLE, margin DOUBLE, n_words BIGINT, known_share DOUBLE"
 
 
@@ -132,7 +132,7 @@ def train(docs: DataFrame, bound: int = TRAIN_DOCS, id_col: str = "doc_id", text
                     [pa.array([names[i] for i in lang[doc[lead]]], pa.string()), pa.array([data[x:y].decode() for x, y in zip(starts[lead].tolist(), ends[lead].tolist())], pa.string()), pa.array(n)], ["lang", "word", "n"]
                 )
 
-    words = rows.select("lang", "text").mapInArrow(run, "lang STRING, word STRING, n BIGINT").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    words = rows.select("lang", "text").mapInArrow(lean(run), "lang STRING, word STRING, n BIGINT").groupBy("lang", "word").agg(F.sum("n").alias("n"))
     top = words.groupBy("word").agg(F.sum("n").alias("total"), F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by")).orderBy(F.desc("total"), "word").limit(2 * MAX_WORDS).collect()
     langs = sorted({x for r in top for x in r.by})
     return Model(langs, [(r.word, [r.by.get(x, 0) for x in langs]) for r in top])
@@ -147,14 +147,15 @@ def _alphabetic(folded: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.
 class Scorer:
     """A model with the scores of the words that this worker has met."""
 
-    last: Scorer | None = None
+    last: dict[str, Scorer] = {}
 
     @classmethod
     def of(cls, model: Model) -> Scorer:
         """The worker's scorer of its latest model, so that tasks share the words met."""
-        if cls.last is None or cls.last.model.key != model.key:
-            cls.last = cls(model)
-        return cls.last
+        if model.key not in cls.last:
+            cls.last.clear()
+            cls.last[model.key] = cls(model)
+        return cls.last[model.key]
 
     def __init__(self, model: Model):
         self.model = model
@@ -164,15 +165,13 @@ class Scorer:
 
     def score(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(mean scores by text and language, words, share of words that are known or have a known n-gram of two or more characters)."""
-        import pandas as pd
-
         k = len(self.model.langs)
         folded = V.fold(raw)
         starts, ends, first = V.words(folded, offsets)
         alpha = _alphabetic(folded, starts, ends)
         doc = np.repeat(np.arange(len(offsets) - 1), np.diff(first))[alpha]
         starts, ends = starts[alpha], ends[alpha]
-        code, seen = pd.factorize(V.span_hashes(folded, starts, ends))
+        code, seen = V.factorize(V.span_hashes(folded, starts, ends))
         put = np.searchsorted(self.hashes, seen)
         put[put == self.hashes.size] = 0
         known = self.hashes[put] == seen if self.hashes.size else np.zeros(seen.size, bool)
@@ -196,13 +195,16 @@ class Scorer:
         return out[:, :k], n, out[:, k]
 
 
-def _identify(shared):
+CACHES["scorer"] = Scorer.last.clear
+
+
+def _identify(shared, text_col: str = "text"):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model: Model = shared.value
         scorer = Scorer.of(model)
         langs = np.array([*model.langs, None], object)
         for batch in batches:
-            for a, b, raw, offsets in V.chunks(batch.column(1)):
+            for a, b, raw, offsets in V.chunks(batch.column(0).field(text_col)):
                 scores, n, share = scorer.score(raw, offsets)
                 k = scores.shape[1]
                 if k:
@@ -232,9 +234,9 @@ def _identify(shared):
 def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """(row, pred_lang (null if rejected), score, margin, n_words, known_share), row being a struct of all columns. A map without shuffle."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    rows = packed(docs, text=text_col)
+    rows = packed(docs)
     schema = T.StructType([rows.schema["row"], *T._parse_datatype_string(FACTS).fields])
-    return rows.mapInArrow(_identify(shared), schema)
+    return rows.mapInArrow(lean(_identify(shared, text_col), "scorer"), schema)
 
 
 def language_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:

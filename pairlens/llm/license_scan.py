@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import vectext as V
+from .shared import lean
 
 ANCHORS, SLACK = 2, 0
 SCHEMA = "doc_id BIGINT, license STRING, n_found BIGINT, first_word BIGINT, last_word BIGINT, score DOUBLE"
@@ -192,7 +193,7 @@ def word_frequencies(docs: DataFrame, templates: tuple[Template, ...] = TEMPLATE
                     total += np.bincount(pair % keys.size, minlength=keys.size)
         yield pa.RecordBatch.from_arrays([pa.array([*range(keys.size), -1]), pa.array([*total.tolist(), n])], ["k", "n"])
 
-    rows = docs.select(text_col).mapInArrow(run, "k BIGINT, n BIGINT").groupBy("k").agg(F.sum("n").alias("n")).collect()
+    rows = docs.select(text_col).mapInArrow(lean(run), "k BIGINT, n BIGINT").groupBy("k").agg(F.sum("n").alias("n")).collect()
     got = {r.k: r.n for r in rows}
     return {vocabulary[order[k]]: n for k, n in got.items() if k >= 0}, got.get(-1, 0)
 
@@ -226,7 +227,7 @@ def scan(docs: DataFrame, templates: tuple[Template, ...] = TEMPLATES, anchors:
                     [x.split()[0] for x in SCHEMA.split(", ")],
                 )
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, SCHEMA)
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(run), SCHEMA)
 
 
 def sql(templates: tuple[Template, ...] = TEMPLATES) -> str:

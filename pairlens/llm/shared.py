@@ -1,10 +1,13 @@
-"""The folder that all executors share, and checked broadcasts."""
+"""The folder that all executors share, checked broadcasts, and the memory of Python workers."""
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -45,3 +48,31 @@ BROADCAST_IDS = 4_000_000
 def keyed_join(left: DataFrame, ids: DataFrame, on: str, how: str, n_ids: int) -> DataFrame:
     """Join by a narrow id table whose row count was measured: broadcast if small, else a shuffle join."""
     return left.join(F.broadcast(ids) if n_ids <= BROADCAST_IDS else ids, on, how)
+
+
+#: What a Python worker keeps between tasks, by name: how to let go of it.
+CACHES: dict[str, Callable[[], None]] = {}
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], *keep: str):
+    """``run`` for mapInArrow, for workers that go from operator to operator: it begins by dropping the caches that it doesn't name, and
+    ends by giving freed memory back to the system, which neither Arrow's pool nor malloc does by itself."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for name, clear in CACHES.items():
+            if name not in keep:
+                clear()
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return task
+
+
+def give_back() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        return  # no glibc: nothing to trim

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
+from .shared import lean
 
 RULES = ("first", "last", "majority", "split")
 SCHEMA = "doc_id BIGINT, section BIGINT, char_start BIGINT, char_end BIGINT, n_tokens DOUBLE, n_crossing BIGINT"
@@ -112,7 +113,7 @@ def section_counts(docs: DataFrame, rule: str = "majority", sections: str = "sen
     """One row a section of every document: its character span, its tokens and how many tokens cross its bounds. A map without shuffle."""
     if rule not in RULES or sections not in ("sentences", "lines"):
         raise ValueError(f"rule is one of {RULES}, sections are sentences or lines")
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_rows(tokenizer, rule, sections), SCHEMA)
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_rows(tokenizer, rule, sections), "bpe"), SCHEMA)
 
 
 def field_counts(rows: DataFrame, fields: list[str], rule: str = "majority", separator: str = "\n", tokenizer: str = bpe.TOKENIZER, id_col: str = "doc_id") -> DataFrame:
@@ -122,4 +123,4 @@ def field_counts(rows: DataFrame, fields: list[str], rule: str = "majority", sep
     cols = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in fields]
     cols = [F.concat(c, F.lit(separator)) for c in cols[:-1]] + cols[-1:]
     sized = rows.select(F.col(id_col).cast("bigint").alias("doc_id"), F.concat(*cols).alias("text"), F.array(*[F.octet_length(c).cast("bigint") for c in cols]).alias("lens"))
-    return sized.mapInArrow(_rows(tokenizer, rule, "fields"), SCHEMA)
+    return sized.mapInArrow(lean(_rows(tokenizer, rule, "fields"), "bpe"), SCHEMA)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe
-from .shared import shared_dir
+from .shared import lean, shared_dir
 
 DICT_SAMPLE, DICT_BYTES, LEVEL = 2000, 64 << 10, 3
 SCHEMA = "doc_id BIGINT, n_tokens BIGINT, id_bytes INT, shard STRING, byte_offset BIGINT, byte_length BIGINT, dict_hash STRING, payload BINARY"
@@ -38,7 +38,7 @@ def train_dictionary(docs: DataFrame, tokenizer: str = bpe.TOKENIZER, id_col: st
                 data = [tokens[x:y].tobytes()[:DICT_BYTES] for x, y in zip(first[:-1], first[1:])]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(data, pa.binary())], ["id", "data"])
 
-    got = sorted((r.id, bytes(r.data)) for r in rows.mapInArrow(run, "id BIGINT, data BINARY").toLocalIterator())
+    got = sorted((r.id, bytes(r.data)) for r in rows.mapInArrow(lean(run, "bpe"), "id BIGINT, data BINARY").toLocalIterator())
     samples = [x for _, x in got if len(x) >= 8]
     if len(samples) < 16 or sum(map(len, samples)) < 4096:
         return b""
@@ -109,7 +109,7 @@ def _frames(dictionary: bytes, tokenizer: str, level: int, folder: str | None):
 
 def compressed_documents(docs: DataFrame, dictionary: bytes, tokenizer: str = bpe.TOKENIZER, level: int = LEVEL, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row a document with its frame in ``payload`` and its place in the shard; a map without shuffle."""
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_frames(dictionary, tokenizer, level, None), SCHEMA)
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_frames(dictionary, tokenizer, level, None), "bpe"), SCHEMA)
 
 
 def write_store(docs: DataFrame, folder: str, tokenizer: str = bpe.TOKENIZER, **columns: str) -> str:
@@ -118,7 +118,7 @@ def write_store(docs: DataFrame, folder: str, tokenizer: str = bpe.TOKENIZER, **
     save_dictionary(dictionary, f"{folder}/dict")
     os.makedirs(f"{_local(folder)}/blobs", exist_ok=True)
     id_col, text_col = columns.get("id_col", "doc_id"), columns.get("text_col", "text")
-    index = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_frames(dictionary, tokenizer, LEVEL, f"{_local(folder)}/blobs"), SCHEMA)
+    index = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_frames(dictionary, tokenizer, LEVEL, f"{_local(folder)}/blobs"), "bpe"), SCHEMA)
     index.drop("payload").write.mode("overwrite").parquet(f"{folder}/index")
     return folder
 

@@ -11,7 +11,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 U = np.uint64
 _P, _M1, _M2, _G = U(0x9E3779B97F4A7C55), U(0xBF58476D1CE4E5B9), U(0x94D049BB133111EB), U(0x9E3779B97F4A7C15)
 _P_INV = U(pow(int(_P), -1, 1 << 64))
@@ -21,7 +21,7 @@ _WORD = np.zeros(256, bool)
 _WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_pow = [np.ones(1, U), np.ones(1, U)]
+_pow: list[np.ndarray] = []
 _table: dict[int, int] = {}
 
 
@@ -101,22 +101,40 @@ def words(folded: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return starts, ends, np.searchsorted(starts, offsets)
 
 
+def _powers(n: int) -> list[np.ndarray]:
+    """n + 1 powers of the base and of its inverse; only those for a usual chunk are kept."""
+    if n < 2 * CHUNK_BYTES and _pow:
+        return _pow
+    out = []
+    for p in (_P, _P_INV):
+        x = np.full(max(n + 1, 2 * CHUNK_BYTES), p, U)
+        x[0] = 1
+        out.append(np.cumprod(x, out=x))
+    if n < 2 * CHUNK_BYTES:
+        _pow[:] = out
+    return out
+
+
 def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """64-bit hash of each non-empty byte span, from prefix sums of a polynomial."""
     n = data.size
-    if _pow[0].size <= n:
-        m = max(n + 1, 2 * CHUNK_BYTES)
-        for k, p in enumerate((_P, _P_INV)):
-            x = np.full(m, p, U)
-            x[0] = 1
-            _pow[k] = np.cumprod(x)
+    up, down = _powers(n)
     h = np.zeros(n + 1, U)
-    np.cumsum((data.astype(U) + U(1)) * _pow[0][:n], out=h[1:])
-    x = (h[ends] - h[starts]) * _pow[1][starts]
+    x = data.astype(U)
+    x += U(1)
+    x *= up[:n]
+    np.cumsum(x, out=h[1:])
+    x = (h[ends] - h[starts]) * down[starts]
     x += (ends - starts).astype(U) * _G
     return mix(x)
 
 
+def factorize(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(number of each hash among the distinct ones, the distinct ones in order of appearance)."""
+    d = pa.array(h).dictionary_encode()
+    return d.indices.to_numpy(), d.dictionary.to_numpy()
+
+
 def ngrams(h: np.ndarray, first: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(hash, text number, first word number) of every word n-gram; a text of 1 to n - 1 words has one gram of all its words."""
     size = np.diff(first)
