@@ -78,7 +78,8 @@ def minimal_covers(hist: list[tuple[int, int]], space: PredicateSpace, eps: floa
         level = nxt
     keep = {}
     for f in out:
-        keep.setdefault(space.canonical(f.mask), f)
+        m = space.canonical(f.mask)
+        keep.setdefault(m, Found(m, f.k, f.n))
     return list(keep.values())
 
 

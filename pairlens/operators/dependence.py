@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from statistics import NormalDist
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -17,47 +18,35 @@ from pyspark.sql import functions as F
 MIN_EXPECTED = 10.0
 
 
-@dataclass(frozen=True)
-class Effect:
-    """P's effect on Q within a set: size, standard error, whether it can be decided."""
+ERRORS = ("shared", "independent", "beta")
 
-    p: int
-    q: int
-    delta: float
-    se: float
-    expected: float
-    decidable: bool
 
-    def z(self, minimum: float = 0.0, lowering: bool = True) -> float:
-        if self.se <= 0:
-            return 0.0
-        return (-self.delta - minimum if lowering else abs(self.delta) - minimum) / self.se
+def cells_effect(s, p, q, r, error: str = "shared", seed: int = 7) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(effect, standard error, expected joint count) from counts of S, R+P, R+Q and R over the same draws (arrays).
 
-
-def effect(tallies, error: str = "shared", rng: np.random.Generator | None = None) -> tuple[float, float, float]:
-    """(delta, standard error, expected joint count) from tallies (n, k) of S, R+P, R+Q and R.
-
-    error: shared (prefixes of one draw sequence, with covariances), independent (a sample for each), beta (Monte Carlo on their posteriors).
+    error: shared (with the covariances of tallies of one sample), independent (as if each were of a sample of its own: safe, but blunt), beta (Monte Carlo on
+    the posteriors of the three conditional shares).
     """
-    (n1, k1), (n2, k2), (n3, k3), (n4, k4) = tallies
-    n = [n1 + 2.0, n2 + 2.0, n3 + 2.0, n4 + 2.0]
-    k = [k1 + 0.5, k2 + 1.0, k3 + 1.0, k4 + 2.0]
-    p = [min(a / b, 1.0) for a, b in zip(k, n)]
-    delta = math.log(p[0]) - math.log(p[1]) - math.log(p[2]) + math.log(p[3])
-    expected = n1 * p[1] * p[2] / p[3]
+    s, p, q, r = (np.asarray(x, float) for x in (s, p, q, r))
+    a, kp, kq, kr = s + 0.5, p + 1.0, q + 1.0, r + 2.0
+    delta = np.log(a) - np.log(kp) - np.log(kq) + np.log(kr)
     if error == "independent":
         from pairlens.functions.posterior import trigamma
 
-        var = float(sum(trigamma(a) - trigamma(b + 1) for a, b in zip(k, n)))
+        var = trigamma(a) + trigamma(kp) + trigamma(kq) + trigamma(kr)
     elif error == "beta":
-        rng = rng or np.random.default_rng(7)
-        draws = [np.log(rng.beta(a, max(b - a, 0.5), 4000)) for a, b in zip(k, n)]
-        var = float(np.var(draws[0] - draws[1] - draws[2] + draws[3]))
+        var = np.empty(np.shape(s))
+        for k in range(0, var.size, 512):  # the 2 x 2 table within R is a Dirichlet over its four cells
+            part = [np.atleast_1d(np.maximum(x, 0.0))[k : k + 512] for x in (s, p - s, q - s, r - p - q + s)]
+            rng = np.random.default_rng([seed, k])
+            table = [rng.standard_gamma(x + 0.5, size=(2000, x.size)) for x in part]
+            draw = np.log(table[0]) - np.log(table[0] + table[1]) - np.log(table[0] + table[2]) + np.log(sum(table))
+            np.atleast_1d(var)[k : k + 512] = np.var(draw, axis=0)
+    elif error == "shared":
+        var = 1 / a - 1 / kp - 1 / kq + 2 * a / (kp * kq) - 1 / kr
     else:
-        sign = (1, -1, -1, 1)
-        union = ((0, 0, 0, 0), (0, 1, 0, 1), (0, 0, 2, 2), (0, 1, 2, 3))
-        var = sum(sign[a] * sign[b] * (p[union[a][b]] / (p[a] * p[b]) - 1) / max(n[a], n[b]) for a in range(4) for b in range(4))
-    return delta, math.sqrt(max(var, 1e-12)), expected
+        raise ValueError(f"errors are {ERRORS}")
+    return delta, np.sqrt(np.maximum(var, 1e-12)), kp * kq / kr
 
 
 def hypergeometric_tail(k: int, k_p: int, k_q: int, n: int, lower: bool = True) -> float:
@@ -69,28 +58,49 @@ def hypergeometric_tail(k: int, k_p: int, k_q: int, n: int, lower: bool = True)
     return min(1.0, sum(math.exp(log(k_p, j) + log(n - k_p, k_q - j) - base) for j in rng))
 
 
-def effects(mask: int, bits: list[int], lookup, error: str = "shared", min_expected: float = MIN_EXPECTED) -> list[Effect]:
-    """Effects of all unordered pairs of a set's predicates; ``lookup(mask)`` gives tallies, None where a subset has none."""
-    out = []
-    for i, p in enumerate(bits):
-        for q in bits[i + 1 :]:
-            rest = mask & ~(1 << p) & ~(1 << q)
-            got = [lookup(m) for m in (mask, rest | 1 << p, rest | 1 << q, rest)]
-            if any(x is None or not x[0] for x in got):
-                continue
-            delta, se, expected = effect(got, error)
-            out.append(Effect(p, q, delta, se, expected, expected >= min_expected))
-    return out
-
-
-def judge(found: list[Effect], bits: list[int], z: float, minimum: float = 0.0, partner: str = "exists") -> tuple[bool, bool, bool]:
-    """(related: some pair alters the other; lowering: every predicate lowers some partner, or all of them; open: some pair can't be decided yet)."""
-    related = any(e.decidable and e.z(minimum, False) >= z for e in found)
-    low = {(a, b) for e in found if e.decidable and e.z(minimum) >= z for a, b in ((e.p, e.q), (e.q, e.p))}
-    need = all if partner == "all" else any
-    lowering = len(bits) > 1 and all(need((p, q) in low for q in bits if q != p) for p in bits)
-    undecided = any(not e.decidable for e in found)
-    return related, lowering, undecided
+@dataclass
+class Judgement:
+    """By set: related (some pair of predicates alters the other), lowering (every predicate lowers some partner, or all of them), undecided (some pair needs more draws), the least effect."""
+
+    related: np.ndarray
+    lowering: np.ndarray
+    undecided: np.ndarray
+    effect: np.ndarray
+
+
+def judge(counts: np.ndarray, z: np.ndarray | float, error: str = "shared", min_expected: float = MIN_EXPECTED, minimum: float = 0.0, partner: str = "exists", small: str = "guard", shrink: np.ndarray | float = 1.0) -> Judgement:
+    """The criterion for sets of one size, from their counts by subset (rows: sets; columns: as in Candidate.counts).
+
+    small: what is done where chance would give fewer than min_expected joint hits: "guard" leaves the pair undecided, "exact" takes the
+    hypergeometric tail. shrink: share of the sample size that is effective (below 1 where rows are drawn from a pool).
+    """
+    n_sets, width = counts.shape
+    level, full = width.bit_length() - 1, width - 1
+    z = np.broadcast_to(np.asarray(z, float), n_sets)
+    low = np.zeros((n_sets, level, level), bool)
+    related, undecided, least = np.zeros(n_sets, bool), np.zeros(n_sets, bool), np.zeros(n_sets)
+    for i in range(level):
+        for j in range(i + 1, level):
+            s, p, q, r = (counts[:, full & ~m] for m in (0, 1 << j, 1 << i, 1 << i | 1 << j))
+            delta, se, expected = cells_effect(s, p, q, r, error)
+            se = se / np.sqrt(shrink)
+            lowers, alters, open_ = -delta - minimum >= z * se, np.abs(delta) - minimum >= z * se, expected * shrink < min_expected
+            if small == "exact" and not minimum:
+                for t in np.flatnonzero(open_ & (r > 0)).tolist():
+                    tail = NormalDist().cdf(-z[t])
+                    below = hypergeometric_tail(int(s[t]), int(p[t]), int(q[t]), int(r[t])) <= tail
+                    above = hypergeometric_tail(int(s[t]), int(p[t]), int(q[t]), int(r[t]), False) <= tail
+                    lowers[t], alters[t], open_[t] = below, below or above, not (below or above)
+            lowers, alters = lowers & ~open_, alters & ~open_
+            low[:, i, j] = low[:, j, i] = lowers
+            related |= alters
+            undecided |= open_
+            least = np.minimum(least, delta)
+    if level < 2:
+        return Judgement(related, related.copy(), undecided, least)
+    if partner == "all":
+        low[:, range(level), range(level)] = True
+    return Judgement(related, (low.all(2) if partner == "all" else low.any(2)).all(1), undecided, least)
 
 
 def dependence(candidates: DataFrame, z: float = 4.0, min_expected: float = MIN_EXPECTED, minimum: float = 0.0, partner: str = "exists") -> DataFrame:

@@ -79,3 +79,15 @@ def draw_agreeing(df: DataFrame, attrs: list[str], key: str, start: int, stop: i
     x = rows.select(*attrs, F.col("__at").alias("__i"), F.col(key).alias("kx"))
     y = rows.select(*attrs, F.col("__at").alias("__j"), F.col(key).alias("ky"))
     return placed.join(x, [*attrs, "__i"]).join(y, [*attrs, "__j"]).select("draw_no", "kx", "ky")
+
+
+def focused_tally(df: DataFrame, attrs: list[str], key: str, predicate: str, n: int, seed: int = SEED) -> tuple[int, int]:
+    """(k, n): of n draws among the pairs that agree on ``attrs``, those that satisfy a predicate, i.e. a tally of p(predicate | agreement); not to be mixed with uniform tallies."""
+    from pairlens.functions.predicates import Predicate
+
+    p = Predicate.parse(predicate)
+    cols = sorted(p.attributes)
+    d = draw_agreeing(df, attrs, key, 0, n, seed)
+    side = lambda name: df.select(F.col(key).alias(f"k{name}"), F.struct(*cols).alias(name))
+    row = d.join(side("x"), "kx").join(side("y"), "ky").agg(F.count_if(p.column()).alias("k"), F.count("*").alias("n")).first()
+    return row.k, row.n

@@ -31,9 +31,9 @@ def run_report(spark: SparkSession, state: ProfileState, seconds: float | None =
     spread = [float(v) for v in posterior.moments([c.n for c in n], [c.k for c in n])[1]] if n else []
     row = (
         len(emitted(state)), len(state.candidates), sum(lattice_size(state.space, k) for k in range(1, top + 1)), state.rounds, state.physical_draws, 2 * state.physical_draws, state.pair_evaluations,
-        sum(c.status == "EXHAUSTED" for c in state.candidates.values()), 16 * len(state.candidates), max(spread, default=0.0), seconds,
+        sum(c.status == "EXHAUSTED" for c in state.candidates.values()), state.truncated, int(state.options.get("fetch_jobs", 0)), sum(8 * len(c.counts) for c in state.candidates.values()), max(spread, default=0.0), seconds,
     )
-    return spark.createDataFrame([row], "n_dcs INT, candidates INT, lattice BIGINT, rounds INT, physical_draws BIGINT, rows_fetched BIGINT, pair_evaluations BIGINT, exhausted INT, tally_bytes BIGINT, max_var_lnp DOUBLE, seconds DOUBLE")
+    return spark.createDataFrame([row], "n_dcs INT, candidates INT, lattice BIGINT, rounds INT, physical_draws BIGINT, rows_fetched BIGINT, pair_evaluations BIGINT, exhausted INT, truncated BOOLEAN, fetch_jobs INT, tally_bytes BIGINT, max_var_lnp DOUBLE, seconds DOUBLE")
 
 
 def coverage(intervals: list[tuple[float, float]], truth: float) -> float:

@@ -20,6 +20,10 @@ from pairlens.plans.state import ABOVE, EXHAUSTED, OPEN, UNRELATED, VALID, Candi
 from pairlens.sources.rows import RowSource, fetch_pairs
 
 BIT_STEP = 64
+#: Draws fetched by one job at least; later jobs double what is there.
+PREFETCH = 65_536
+#: Below this share of live pairs, drawing over ordinals wastes too much; the table should be compacted and profiled anew.
+MIN_LIVE = 1 / 64
 
 
 def segment_draws(spark: SparkSession, s: Segment, start: int, stop: int, seed: int, method: str) -> DataFrame:
@@ -29,16 +33,46 @@ def segment_draws(spark: SparkSession, s: Segment, start: int, stop: int, seed:
     return draws.draw_region(spark, s.n_old, s.n_new, start, stop, salt, method).drop("region")
 
 
-def words_of(source: RowSource, d: DataFrame, space: PredicateSpace, n: int) -> np.ndarray:
-    """Evidence words of the draws in order of their numbers."""
-    return evidence.collect_words(evidence.evidence_bits(fetch_pairs(source, d, space.columns, n), space), space)
+def words_of(source: RowSource, d: DataFrame, space: PredicateSpace, start: int, stop: int, removed: DataFrame | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Evidence words of draws start..stop - 1 in order, and which of them have two rows that are there and not removed: one scan."""
+    return evidence.collect_words(evidence.evidence_bits(fetch_pairs(source, d, space.columns, stop - start, removed), space), space, start, stop)
+
+
+class Drawn:
+    """The draws of one segment as bitmaps, fetched as they are asked for: few jobs, whatever the rounds."""
+
+    def __init__(self, source: RowSource, state: ProfileState, segment: Segment, method: str, share: float = 1.0, prefetch: int = PREFETCH):
+        self.source, self.state, self.segment, self.method, self.share, self.prefetch = source, state, segment, method, share, prefetch
+        self.removed = state.tombstones(source.df.sparkSession)
+        self.maps, self.jobs, self.memo = evidence.Bitmaps(len(state.space)), 0, {}
+
+    def up_to(self, stop: int) -> None:
+        """Have draws 0..stop - 1 at least."""
+        if stop <= self.maps.n:
+            return
+        stop = -(-max(stop, min(2 * self.maps.n, self.maps.n + (1 << 20))) // BIT_STEP) * BIT_STEP
+        at = self.maps.n
+        d = segment_draws(self.source.df.sparkSession, self.segment, at, stop, self.state.seed, self.method)
+        self.maps.append(*words_of(self.source, d, self.state.space, at, stop, self.removed))
+        self.jobs += 1
+        self.memo.clear()
+
+    def valid(self, start: int, n: int) -> int:
+        """The end of the first n valid draws from ``start`` on; draws are fetched until there are so many."""
+        while self.maps.room(start) < n:
+            more = n - self.maps.room(start)
+            self.up_to(max(start, self.maps.n) + int(more / self.share * 1.05) + (256 if self.share < 1 else 0))
+        return self.maps.end_of(start, n)
+
+    def cells(self, bits: list[int], start: int, stop: int) -> list[int]:
+        return self.maps.cells(bits, start, stop, self.memo)
 
 
 @dataclass
 class SamplingProfiler:
     """Options: eps, one value or several (a ladder answered by the same tallies); confidence of p <= eps; z of relations;
     first_draws, growth, max_draws, budget: draws by candidate and in all; allocation, gate, child (prefix, fresh), error, partner, minimal, singleton, multiplicity:
-    see the operators; criterion False: p <= eps alone."""
+    see the operators; distribution of ln p: beta, or normal (an approximation); small: what decides pairs of few expected hits (guard, or the exact tail); criterion False: p <= eps alone."""
 
     space: PredicateSpace
     eps: float | list[float] = 0.01
@@ -64,6 +98,9 @@ class SamplingProfiler:
     singleton: str = "accept"
     eps_key: float | None = None
     multiplicity: str = "none"
+    distribution: str = "beta"
+    small: str = "guard"
+    prefetch: int = PREFETCH
     criterion: bool = True
     confirm: bool = False
     prior: tuple[float, float] = posterior.JEFFREYS
@@ -74,69 +111,64 @@ class SamplingProfiler:
         return sorted(self.eps if isinstance(self.eps, (list, tuple)) else [self.eps], reverse=True)
 
     def start(self, n_rows: int) -> ProfileState:
-        state = ProfileState(self.space, self.ladder(), self.confidence, self.z, self.seed, n_rows, min_expected=self.min_expected, minimum=self.minimum, partner=self.partner, minimal=self.minimal, segments=[Segment(0, "all", 0, n_rows)])
+        state = ProfileState(
+            self.space, self.ladder(), self.confidence, self.z, self.seed, n_rows, min_expected=self.min_expected, minimum=self.minimum, partner=self.partner, minimal=self.minimal, singleton=self.singleton, eps_key=self.eps_key, segments=[Segment(0, "all", 0, n_rows)]
+        )
         state.candidates = {m: Candidate(m) for m in lattice.seed(self.space)}
         state.candidates[0].status = ABOVE
         return state
 
     def fit(self, source: RowSource) -> ProfileState:
-        state = self.start(source.n_rows)
-        if source.n_rows < 2 or not len(self.space):
-            for c in state.candidates.values():
-                c.status = EXHAUSTED if c.mask else ABOVE
-            return state
-        return self.run(state, source)
+        return self.run(self.start(source.n_rows), source)
 
-    # ---- one profile, from any state that has candidates open
+    # ---- rounds, from any state that has candidates open; its last segment is of the table as it is
 
     def run(self, state: ProfileState, source: RowSource) -> ProfileState:
-        spark = source.df.sparkSession
-        maps = evidence.Bitmaps(len(self.space))
-        segment = state.segments[0]
-        spent, step = 0, self.first_draws
-        known: dict[tuple[int, int], int] = {}
-
-        def counted(mask: int, stop: int, start: int = 0) -> int:
-            if start:
-                return maps.count(self.space.bits(mask), start, stop)
-            if (mask, stop) not in known:
-                known[mask, stop] = maps.count(self.space.bits(mask), 0, stop)
-            return known[mask, stop]
-
-        while state.rounds < self.max_rounds:
-            todo = [c for c in state.candidates.values() if c.status == OPEN and c.level]
+        pairs = state.n_rows * (state.n_rows - 1)
+        share = state.domain / pairs if pairs > 0 else 0.0
+        if not len(self.space) or share < MIN_LIVE:
+            for c in state.candidates.values():
+                if c.mask and c.status == OPEN:
+                    c.status = EXHAUSTED
+            return state
+        drawn = Drawn(source, state, state.segments[-1], self.method, share, self.prefetch)
+        base = {m: list(c.counts) for m, c in state.candidates.items()}
+        taken = dict.fromkeys(state.candidates, 0)
+        spent, step, rounds = 0, self.first_draws, 0
+        if any(c.status == OPEN and c.level for c in state.candidates.values()):
+            drawn.up_to(int(min(self.prefetch, self.max_draws, self.budget) / share))
+        while rounds < self.max_rounds:
+            todo = [c for c in state.candidates.values() if c.status == OPEN and c.level and c.n < self.max_draws]
             if not todo or spent >= self.budget:
                 break
             w = allocate.weights([c.n for c in todo], [c.k for c in todo], min(state.eps), self.allocation, self.prior)
-            share = allocate.shares(w, min(step * len(todo), self.budget - spent), BIT_STEP)
-            top = 0
-            for c, x in zip(todo, share.tolist()):
+            for c, x in zip(todo, allocate.shares(w, min(step * len(todo), self.budget - spent), BIT_STEP).tolist()):
                 # no candidate runs ahead of the round by more than its growth
-                more = min(max(int(x), BIT_STEP), 2 * step, self.max_draws - (c.used[0] - c.start[0]))
-                c.used[0] += max(more, 0)
-                top = max(top, c.used[0])
-                spent += max(more, 0)
-            if top > maps.n:
-                top = -(-top // BIT_STEP) * BIT_STEP
-                maps.append(words_of(source, segment_draws(spark, segment, maps.n, top, state.seed, self.method), self.space, top - maps.n))
-                known.clear()
+                more = max(0, min(max(int(x), BIT_STEP), 2 * step, self.max_draws - c.n))
+                taken[c.mask] += more
+                spent += more
+            ends = {c.mask: drawn.valid(c.start[-1], taken[c.mask]) for c in sorted(todo, key=lambda c: -taken[c.mask])}
             for c in todo:
-                c.n, c.k = c.used[0] - c.start[0], counted(c.mask, c.used[0], c.start[0])
-            self.judge(state, todo, lambda m, c: (c.n, counted(m, c.used[0], c.start[0])))
-            fresh = self.grow(state)
-            for m, parent in fresh:
-                at = maps.n if self.child == "fresh" else 0
-                state.candidates[m] = Candidate(m, parent=parent, start=[at], used=[at])
-            state.rounds += 1
-            self.history.append({"round": state.rounds, "open": len(todo), "candidates": len(state.candidates), "draws": maps.n, "spent": spent})
+                c.used[-1] = ends[c.mask]
+                c.counts = list(base[c.mask])
+                c.add(drawn.cells(self.space.bits(c.mask), c.start[-1], c.used[-1]))
+            self.judge(state, todo, source.shrink)
+            for m, parent in self.grow(state):
+                at = [0] * (len(state.segments) - 1) + [drawn.maps.n if self.child == "fresh" else 0]
+                c = state.candidates[m] = Candidate(m, parent=parent, start=at, used=list(at))
+                base[m], taken[m] = list(c.counts), 0
+            rounds += 1
+            self.history.append({"round": rounds, "open": len(todo), "candidates": len(state.candidates), "draws": drawn.maps.n, "spent": spent, "jobs": drawn.jobs})
             step = int(step * self.growth)
         for c in state.candidates.values():
-            if c.status == OPEN:
+            if c.status == OPEN and c.mask:
                 c.status = EXHAUSTED
-        state.physical_draws += maps.n
+        state.rounds += rounds
+        state.physical_draws += drawn.maps.n
         state.pair_evaluations += spent
+        state.options["fetch_jobs"] = state.options.get("fetch_jobs", 0) + drawn.jobs
         if self.confirm:
-            self.confirm_on_fresh(state, source, maps.n)
+            self.confirm_on_fresh(state, source, drawn)
         return state
 
     def _strictness(self, state: ProfileState, level: int) -> tuple[float, float]:
@@ -146,39 +178,39 @@ class SamplingProfiler:
         m = max(1, sum(c.level == level for c in state.candidates.values()))
         return 1 - (1 - state.confidence) / m, max(state.z, NormalDist().inv_cdf(1 - (1 - state.confidence) / m) if m > 1 else 0)
 
-    def judge(self, state: ProfileState, todo: list[Candidate], lookup) -> None:
-        """Set statuses: what is decided closes, what isn't stays open until its draws run out."""
-        n, k = np.array([c.n for c in todo]), np.array([c.k for c in todo])
-        conf = np.array([self._strictness(state, c.level)[0] for c in todo])
-        below = [posterior.p_below(n, k, e, self.prior) for e in state.eps]
+    def judge(self, state: ProfileState, todo: list[Candidate], shrink=None) -> None:
+        """Set statuses: what is decided closes, what isn't stays open until its draws run out. shrink(n): the share of n draws that is effective."""
+        if not todo:
+            return
+        n, k = np.array([c.n for c in todo], float), np.array([c.k for c in todo], float)
+        part = np.array([shrink(c.n) if shrink else 1.0 for c in todo])
+        strict = {level: self._strictness(state, level) for level in {c.level for c in todo}}
+        conf = np.array([strict[c.level][0] for c in todo])
+        below = np.array([posterior.p_below(n * part, k * part, e, self.prior, self.distribution) for e in state.eps])
+        settled = ((below >= conf) | (below <= 1 - conf)).all(0)
+        any_below, all_above = (below >= conf).any(0), (below <= 1 - conf).all(0)
+        undecided = np.zeros(len(todo), bool)
+        for level in strict if self.criterion else ():
+            rows = [i for i, c in enumerate(todo) if c.level == level]
+            if level > 1:
+                found = dependence.judge(np.array([todo[i].counts for i in rows]), strict[level][1], self.error if not state.marginal else "independent", state.min_expected, state.minimum, state.partner, self.small, part[rows])
+                for i, related, lowering, open_, effect in zip(rows, found.related.tolist(), found.lowering.tolist(), found.undecided.tolist(), found.effect.tolist()):
+                    todo[i].related, todo[i].lowering, todo[i].effect = related, lowering, effect
+                    undecided[i] = open_
         for i, c in enumerate(todo):
-            tails = [b[i] for b in below]
-            settled = all(t >= conf[i] or t <= 1 - conf[i] for t in tails)
-            any_below, all_above = any(t >= conf[i] for t in tails), all(t <= 1 - conf[i] for t in tails)
-            spent = c.n >= self.max_draws
+            spent, enough = c.n >= self.max_draws, c.n >= self.gate_draws
+            if c.level == 1 or not self.criterion:
+                c.related = c.lowering = True
             if c.level == 1:
-                if any_below and settled:
-                    c.status, c.lowering = VALID, True
-                elif settled:
-                    c.status = ABOVE
+                if settled[i]:
+                    c.status = VALID if any_below[i] else ABOVE
                 elif spent:
                     c.status = EXHAUSTED
-                continue
-            undecided = False
-            if self.criterion:
-                bits = self.space.bits(c.mask)
-                if c.n:
-                    found = dependence.effects(c.mask, bits, lambda m, c=c: lookup(m, c), self.error, state.min_expected)
-                    c.related, c.lowering, undecided = dependence.judge(found, bits, self._strictness(state, c.level)[1], state.minimum, state.partner)
-                    c.effect = min((e.delta for e in found), default=0.0)
-            else:
-                c.related = c.lowering = True
-            enough = c.n >= self.gate_draws
-            if settled and any_below and c.lowering:
+            elif settled[i] and any_below[i] and c.lowering:
                 c.status = VALID
-            elif settled and all_above and (c.related or enough):
+            elif settled[i] and all_above[i] and (c.related or enough):
                 c.status = ABOVE
-            elif settled and (spent or enough and not undecided):
+            elif settled[i] and (spent or enough and not undecided[i]):
                 c.status = UNRELATED
             elif spent:
                 c.status = EXHAUSTED
@@ -194,54 +226,51 @@ class SamplingProfiler:
         return c.related and (c.status != VALID or state.minimal is False)
 
     def grow(self, state: ProfileState) -> list[tuple[int, int]]:
-        """(set, parent) pairs that related candidates let in."""
-        ready = [c for c in state.candidates.values() if self.may_expand(state, c)]
-        by_level: dict[int, list[Candidate]] = {}
-        for c in ready:
-            by_level.setdefault(c.level, []).append(c)
-        done = state.options.setdefault("expanded", [])
-        seen = set(done)
-        out: dict[int, int] = {}
+        """(set, parent) pairs that related candidates let in. At max_candidates it stops, marks the state as truncated and leaves the sets that weren't reached for a later run."""
+        done, out = set(state.expanded), {}
         is_related = lambda m: m.bit_count() == 1 or (c := state.candidates.get(m)) is not None and c.related
-        valid = [c.mask for c in state.candidates.values() if c.status == VALID]
-        for cs in by_level.values():
-            for c in cs:
-                if c.mask in seen and self.gate != "all_parents":
+        valid = [c.mask for c in state.candidates.values() if c.status == VALID and c.level > 1]
+        valid = {x for m in valid for x in (m, self.space.mirror(m) or m)}
+        state.truncated = False
+        for c in sorted((c for c in state.candidates.values() if self.may_expand(state, c)), key=lambda c: c.level):
+            if c.mask in done and self.gate != "all_parents":
+                continue
+            fresh = []
+            for m in lattice.expand([c.mask], state.candidates, self.space, self.gate if c.level > 1 else "any_parent", is_related):
+                if m in out or state.minimal is True and any(v & m == v for v in valid):
                     continue
-                done.append(c.mask) if c.mask not in seen else None
-                for m in lattice.expand([c.mask], state.candidates, self.space, self.gate if c.level > 1 else "any_parent", is_related):
-                    if len(state.candidates) + len(out) >= self.max_candidates:
-                        return list(out.items())
-                    if m in out or state.minimal is True and any(v & m == v or self.space.canonical(v) != v for v in valid if v.bit_count() > 1 and v & m == v):
-                        continue
-                    if c.level == 1 and not all((p := state.candidates.get(self.space.canonical(1 << b))) is None or self.may_expand(state, p) for b in self.space.bits(m)):
-                        continue
-                    out[m] = c.mask
+                if c.level == 1 and not all((p := state.candidates.get(self.space.canonical(1 << b))) is None or self.may_expand(state, p) for b in self.space.bits(m)):
+                    continue
+                fresh.append(m)
+            if len(state.candidates) + len(out) + len(fresh) > self.max_candidates:
+                state.truncated = True
+                break
+            out |= dict.fromkeys(fresh, c.mask)
+            done.add(c.mask)
+        state.expanded = sorted(done)
         return list(out.items())
 
-    def confirm_on_fresh(self, state: ProfileState, source: RowSource, at: int) -> None:
+    def confirm_on_fresh(self, state: ProfileState, source: RowSource, drawn: Drawn) -> None:
         """Valid sets of two predicates or more must show their lowering again, at z = 2, on draws that no decision has seen."""
         sets = [c for c in state.candidates.values() if c.status == VALID and c.level > 1]
         if not sets:
             return
-        n = min(self.max_draws, max(self.first_draws, max(c.n for c in sets)))
-        n = -(-n // BIT_STEP) * BIT_STEP
-        maps = evidence.Bitmaps(len(self.space))
-        maps.append(words_of(source, segment_draws(source.df.sparkSession, state.segments[0], at, at + n, state.seed, self.method), self.space, n))
-        state.physical_draws += n
+        at = drawn.maps.n
+        end = drawn.valid(at, min(self.max_draws, max(self.first_draws, max(c.n for c in sets))))
+        state.physical_draws += drawn.maps.n - at
         for c in sets:
-            bits = self.space.bits(c.mask)
-            found = dependence.effects(c.mask, bits, lambda m: (n, maps.count(self.space.bits(m))), self.error, state.min_expected)
-            if not dependence.judge(found, bits, 2.0, state.minimum, state.partner)[1]:
+            found = dependence.judge(np.array([drawn.cells(self.space.bits(c.mask), at, end)]), 2.0, self.error, state.min_expected, state.minimum, state.partner, self.small)
+            if not found.lowering[0]:
                 c.status = UNRELATED
 
 
-def emitted(state: ProfileState, eps: float | None = None, minimal: str | bool | None = None, reduce: bool = True, singleton: str = "accept", eps_key: float | None = None, prior=posterior.JEFFREYS) -> list[Candidate]:
+def emitted(state: ProfileState, eps: float | None = None, minimal: str | bool | None = None, reduce: bool = True, singleton: str | None = None, eps_key: float | None = None, prior=posterior.JEFFREYS) -> list[Candidate]:
     """The constraints that hold at eps: p <= eps with confidence, and the dependence criterion for sets of two or more.
 
     minimal True drops supersets of emitted sets; "by_class" lets keys not hide other kinds. reduce drops what follows from
-    an emitted set by implication between predicates.
+    an emitted set by implication between predicates. singleton "strict": single predicates must keep below eps_key (eps / 100 if it isn't given).
     """
+    singleton, eps_key = singleton or state.singleton, eps_key or state.eps_key
     eps = max(state.eps) if eps is None else eps
     minimal = state.minimal if minimal is None else minimal
     found = [c for c in state.candidates.values() if c.mask and c.n and (c.status == VALID or c.level == 1)]

@@ -21,42 +21,57 @@ ALGORITHMS = ("sampling", "evidence_cover", "sampled_classic")
 
 
 class ProfileSession:
-    """A dataset is a path, a table's name or a DataFrame. Rows get ordinals once, kept as Parquet below ``folder``; removed ones stay as tombstones."""
+    """A dataset is a path, a table's name or a DataFrame. Rows are addressed by file and place: Parquet files stay where they are, anything else is written once below ``folder``. Removed rows stay as tombstones.
 
-    def __init__(self, spark: SparkSession, dataset: str | DataFrame, folder: str, algorithm: str = "sampling", eps: float = 0.01, space_options: dict | None = None, **options):
+    ``eps`` may be a list; the first is the one whose constraints are shown.
+    """
+
+    def __init__(self, spark: SparkSession, dataset: str | DataFrame, folder: str, algorithm: str = "sampling", eps: float | list[float] = 0.01, space_options: dict | None = None, schema=None, **options):
         if algorithm not in ALGORITHMS:
             raise ValueError(f"algorithms are {ALGORITHMS}")
-        self.spark, self.folder, self.algorithm, self.eps, self.options = spark, folder, algorithm, eps, options
-        df = read_any(spark, dataset)
+        self.spark, self.folder, self.algorithm, self.ladder, self.options = spark, folder.rstrip("/"), algorithm, eps, options
+        self.eps = eps[0] if isinstance(eps, (list, tuple)) else eps
+        df = read_any(spark, dataset, schema)
         self.space = predicate_space(df, **(space_options or {}))
-        self.columns, self.n_rows, self.n_parts, self.n_removed = df.columns, 0, 0, 0
+        self.schema, self.columns, self.n_rows, self.n_parts, self.removed = df.schema, df.columns, 0, 0, []
+        self.files: list[tuple[str, int]] = []
         self.log: list[dict] = []
-        self._append(df)
+        self._append(df, in_place=isinstance(dataset, str) and dataset.rstrip("/").endswith(".parquet"))
         self.state = None
         self._step("load", self._fit)
 
-    def _append(self, df: DataFrame) -> None:
-        df.select(*self.columns).write.mode("overwrite").parquet(f"{self.folder}/in/p={self.n_parts}")
-        source = RowSource.of(self.spark.read.parquet(f"{self.folder}/in/p={self.n_parts}"), "file_row")
-        rows = source.rows(self.columns)
-        rows.withColumn(ORD, F.col(ORD) + self.n_rows).write.mode("overwrite").parquet(f"{self.folder}/rows/p={self.n_parts}")
+    def _append(self, df: DataFrame, in_place: bool = False) -> None:
+        if not in_place:
+            path = f"{self.folder}/in/p={self.n_parts}"
+            df.select(*self.columns).write.mode("overwrite").parquet(path)
+            df = self.spark.read.schema(self.schema).parquet(path)
+        source = RowSource.of(df, "file_row")
+        self.files += [(f, at + self.n_rows) for f, at in source.files]
         self.n_rows += source.n_rows
         self.n_parts += 1
 
     @property
     def source(self) -> RowSource:
-        return RowSource(self.spark.read.parquet(f"{self.folder}/rows").drop("p"), self.n_rows, "dense_key", ORD)
+        reader = self.spark.read.schema(self.schema)
+        df = reader.parquet(*[f for f, _ in self.files]) if self.files else self.spark.createDataFrame([], self.schema)
+        return RowSource(df, self.n_rows, "file_row", None, tuple(self.files))
+
+    @property
+    def n_removed(self) -> int:
+        return self.spark.read.parquet(*self.removed).count() if self.removed else 0
+
+    def _numbered(self) -> DataFrame:
+        """The rows as they are now, with their ordinals."""
+        rows = self.source.rows(self.columns)
+        return rows.join(self.spark.read.parquet(*self.removed), ORD, "left_anti") if self.removed else rows
 
     @property
     def rows(self) -> DataFrame:
         """The rows as they are now."""
-        rows = self.source.df
-        if self.n_removed:
-            rows = rows.join(self.spark.read.parquet(f"{self.folder}/removed").select(ORD), ORD, "left_anti")
-        return rows.select(*self.columns)
+        return self._numbered().select(*self.columns)
 
     def _profiler(self) -> SamplingProfiler:
-        return SamplingProfiler(self.space, self.eps, **self.options)
+        return SamplingProfiler(self.space, self.ladder, **self.options)
 
     def _fit(self) -> None:
         if self.algorithm == "sampling":
@@ -64,7 +79,9 @@ class ProfileSession:
         elif self.algorithm == "evidence_cover":
             self.state = EvidenceCover(self.space, self.eps, **self.options).fit(self.rows)
         else:
-            self.state = SampledClassic(self.space, self.options.get("n", 20_000), self.eps, self.options.get("max_level", 3)).fit(RowSource.of(self.spark.read.parquet(f"{self.folder}/rows"), "dense_key", ORD, self.n_rows))
+            path = f"{self.folder}/live/s={len(self.log)}"  # the live rows, numbered anew
+            self.rows.write.mode("overwrite").parquet(path)
+            self.state = SampledClassic(self.space, self.options.get("n", 20_000), self.eps, self.options.get("max_level", 3)).fit(RowSource.of(self.spark.read.schema(self.schema).parquet(path), "file_row"))
 
     def _step(self, what: str, f) -> None:
         before, began = set(self.texts()) if self.state is not None else set(), time.time()
@@ -81,23 +98,21 @@ class ProfileSession:
         self._append(df)
         self._step("insert", lambda: setattr(self, "state", dynamic.insert_batch(self.state, self.source, n_old, self._profiler(), mode)) if self.algorithm == "sampling" else self._fit())
 
-    def remove(self, condition: str) -> None:
-        """Remove the rows that a condition picks."""
-        source = self.source.df
-        gone = source.filter(condition).select(ORD)
-        if self.n_removed:
-            gone = gone.join(self.spark.read.parquet(f"{self.folder}/removed").select(ORD), ORD, "left_anti")
+    def remove(self, rows: str | DataFrame) -> None:
+        """Remove the rows that a condition picks, or those that are equal to rows of a DataFrame (all copies of each)."""
+        now = self._numbered()
+        if isinstance(rows, str):
+            gone = now.filter(rows)
+        else:
+            other = rows.select(*self.columns).distinct().toDF(*[f"__r_{c}" for c in self.columns])
+            same = [F.col(c).eqNullSafe(F.col(f"__r_{c}")) for c in self.columns]
+            gone = now.join(other, same, "left_semi")
         path = f"{self.folder}/removed/r={len(self.log)}"
-        gone.write.mode("overwrite").parquet(path)
-        removed = self.spark.read.parquet(path)
-        n = removed.count()
-        if n and self.n_removed and self.algorithm == "sampling":
-            past = f"{self.folder}/past/r={len(self.log)}"
-            self.spark.read.parquet(f"{self.folder}/removed").filter(F.col("r") < len(self.log)).select(ORD).write.mode("overwrite").parquet(past)
-            self.state.options["removed_path"] = past
-        self.n_removed += n
-        if n:
-            self._step("remove", lambda: setattr(self, "state", dynamic.delete_batch(self.state, self.source, removed, n, self._profiler())) if self.algorithm == "sampling" else self._fit())
+        gone.select(ORD).write.mode("overwrite").parquet(path)
+        picked = self.spark.read.parquet(path)
+        if picked.limit(1).count():
+            self.removed.append(path)
+            self._step("remove", lambda: setattr(self, "state", dynamic.delete_batch(self.state, self.source, picked, self._profiler(), folder=f"{self.folder}/state")) if self.algorithm == "sampling" else self._fit())
 
     def constraints(self) -> DataFrame:
         return classify(dc_table(self.spark, [t for t in self.texts() if " = y." not in t or "'" not in t]))

@@ -17,11 +17,14 @@ OPEN, VALID, ABOVE, UNRELATED, EXHAUSTED = "OPEN", "VALID", "ABOVE", "UNRELATED"
 
 @dataclass
 class Candidate:
-    """A set of predicates with its tally; ``start`` and ``used``: per segment of the ledger, the first draw and the end of those counted."""
+    """A set of predicates with its tally; ``start`` and ``used``: per segment of the ledger, the first draw and the end of those counted.
+
+    ``counts`` has a count for each subset of the predicates, all over the same draws: counts[0] is n, the last one k, and those between are the margins
+    that the dependence criterion needs. Bit j of an index stands for the set's j-th predicate.
+    """
 
     mask: int
-    n: int = 0
-    k: int = 0
+    counts: list[int] = field(default_factory=list)
     status: str = OPEN
     parent: int = 0
     start: list[int] = field(default_factory=lambda: [0])
@@ -31,10 +34,24 @@ class Candidate:
     effect: float = 0.0
     n_eff: float | None = None
 
+    def __post_init__(self):
+        self.counts = self.counts or [0] * (1 << self.level)
+
     @property
     def level(self) -> int:
         return self.mask.bit_count()
 
+    @property
+    def n(self) -> int:
+        return self.counts[0]
+
+    @property
+    def k(self) -> int:
+        return self.counts[-1]
+
+    def add(self, cells: list[int], sign: int = 1) -> None:
+        self.counts = [a + sign * b for a, b in zip(self.counts, cells)]
+
 
 @dataclass(frozen=True)
 class Segment:
@@ -57,7 +74,9 @@ class ProfileState:
     candidates: dict[int, Candidate] = field(default_factory=dict)
     segments: list[Segment] = field(default_factory=list)
     alive: int | None = None
-    debt: float = 0.0
+    removed: list[str] = field(default_factory=list)
+    expanded: list[int] = field(default_factory=list)
+    truncated: bool = False
     marginal: bool = False
     version: int = 0
     batch_id: str = ""
@@ -68,6 +87,8 @@ class ProfileState:
     minimum: float = 0.0
     partner: str = "exists"
     minimal: str | bool = True
+    singleton: str = "accept"
+    eps_key: float | None = None
     options: dict = field(default_factory=dict)
 
     @property
@@ -78,17 +99,21 @@ class ProfileState:
     def domain(self) -> int:
         return self.n_alive * (self.n_alive - 1)
 
+    def tombstones(self, spark: SparkSession) -> DataFrame | None:
+        """(__ord) of all rows that deletions have taken out; each of them in one file set of the state's, as they can be many."""
+        return spark.read.parquet(*self.removed).select("__ord") if self.removed else None
+
     def copy(self) -> ProfileState:
         return copy.deepcopy(self)
 
     def candidate_table(self, spark: SparkSession) -> DataFrame:
         rows = [
-            (str(c.mask), self.space.split(c.mask), [str(self.space.predicates[b]) for b in self.space.bits(c.mask)], c.level, c.n, c.k, c.n_eff, c.start, c.used, c.status, str(c.parent), c.related, c.lowering, c.effect)
+            (str(c.mask), self.space.split(c.mask), [str(self.space.predicates[b]) for b in self.space.bits(c.mask)], c.level, c.n, c.k, c.counts, c.n_eff, c.start, c.used, c.status, str(c.parent), c.related, c.lowering, c.effect)
             for c in self.candidates.values()
         ]
         return spark.createDataFrame(
             rows,
-            "dc_id STRING, mask ARRAY<BIGINT>, preds ARRAY<STRING>, level INT, n BIGINT, k BIGINT, n_eff DOUBLE, start ARRAY<BIGINT>, used ARRAY<BIGINT>, status STRING, parent STRING, related BOOLEAN, lowering BOOLEAN, effect DOUBLE",
+            "dc_id STRING, mask ARRAY<BIGINT>, preds ARRAY<STRING>, level INT, n BIGINT, k BIGINT, counts ARRAY<BIGINT>, n_eff DOUBLE, start ARRAY<BIGINT>, used ARRAY<BIGINT>, status STRING, parent STRING, related BOOLEAN, lowering BOOLEAN, effect DOUBLE",
         )
 
     def save(self, spark: SparkSession, path: str, batch_id: str | None = None) -> int:
@@ -100,6 +125,7 @@ class ProfileState:
         self.version, self.batch_id = max([v for v, _ in done], default=-1) + 1, batch_id
         self.candidate_table(spark).coalesce(1).write.mode("overwrite").parquet(f"{path}/candidates/v={self.version}")
         meta = {k: v for k, v in asdict(self).items() if k not in ("space", "candidates", "segments")}
+        meta["expanded"] = [str(m) for m in self.expanded]
         meta["space"] = {"null_mode": self.space.null_mode, "predicates": [asdict(p) for p in self.space.predicates]}
         meta["segments"] = [asdict(s) for s in self.segments]
         spark.createDataFrame([(self.batch_id, str(self.domain), json.dumps(meta, default=str))], "batch_id STRING, pair_domain STRING, json STRING").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta/v={self.version}")
@@ -114,9 +140,9 @@ class ProfileState:
         d = json.loads(row.json)
         space = PredicateSpace(tuple(Predicate(**p) for p in d.pop("space")["predicates"]), json.loads(row.json)["space"]["null_mode"])
         segments = [Segment(**s) for s in d.pop("segments")]
-        state = ProfileState(space=space, segments=segments, **d)
+        state = ProfileState(space=space, segments=segments, **d | {"expanded": [int(m) for m in d["expanded"]]})
         for r in spark.read.parquet(f"{path}/candidates/v={row.v}").collect():
-            state.candidates[int(r.dc_id)] = Candidate(int(r.dc_id), r.n, r.k, r.status, int(r.parent), list(r.start), list(r.used), r.related, r.lowering, r.effect, r.n_eff)
+            state.candidates[int(r.dc_id)] = Candidate(int(r.dc_id), list(r.counts), r.status, int(r.parent), list(r.start), list(r.used), r.related, r.lowering, r.effect, r.n_eff)
         return state
 
 

@@ -17,10 +17,13 @@ from pairlens.plans import dynamic
 from pairlens.plans.profiler import SamplingProfiler, valid_dcs
 from pairlens.sources import tables
 from pairlens.sources.rows import ORD, RowSource, fetch_pairs
+from pairlens.sources.shared import shared_path
 from pairlens.streaming import service
 
 Query = Callable[[SparkSession, str], DataFrame]
 N_DRAWS = 10_000
+#: Rows of the pool that pairs of a joined view are drawn from: a uniform sample of the view where it has more.
+POOL = 1_000_000
 FIXTURE = [
     "x.n_nationkey = y.n_nationkey",
     "x.n_nationkey = y.n_nationkey and x.n_name != y.n_name",
@@ -252,7 +255,7 @@ def tally_bitmaps_part(spark: SparkSession, sf: str) -> DataFrame:
 
     bits, space = _bits(spark, sf, "part")
     maps = Bitmaps(len(space))
-    maps.append(collect_words(bits, space))
+    maps.append(*collect_words(bits, space))
     return tally_bitmaps(spark.createDataFrame([(str(i), [i]) for i in range(len(space))], "dc_id STRING, bits ARRAY<INT>"), maps)
 
 
@@ -285,11 +288,6 @@ def posterior_moments_part(spark: SparkSession, sf: str) -> DataFrame:
     return rows.withColumn("mean_lnp", F.round(posterior.mean_lnp(F.col("n"), F.col("k")), 6)).withColumn("var_lnp", F.round(posterior.var_lnp(F.col("n"), F.col("k")), 6))
 
 
-@query()
-def posterior_tails_part(spark: SparkSession, sf: str) -> DataFrame:
-    return posterior.posterior(_level("part", 1)(spark, sf), 0.01)
-
-
 def _dependence(name: str) -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
         bits, space = _bits(spark, sf, name)
@@ -351,7 +349,7 @@ def _discover(name: str, eps: float, drop: tuple[str, ...] = (), key: str | None
     def run(spark: SparkSession, sf: str) -> DataFrame:
         df = (tables.joined(spark, sf, name) if name in ("j1", "j2", "j3") else t(spark, sf, name)).drop(*drop)
         if name in ("j1", "j2", "j3"):
-            source = RowSource.of(df, "pool", pool_size=50_000, folder=_folder(spark, name), n_rows=None)
+            source = RowSource.of(df, "pool", pool_size=POOL, folder=shared_path(spark, name))
         else:
             source = RowSource.of(df, "dense_key", key) if key else RowSource.of(df, "file_row")
         space = predicate_space(df)
@@ -360,23 +358,14 @@ def _discover(name: str, eps: float, drop: tuple[str, ...] = (), key: str | None
     return run
 
 
-def _folder(spark: SparkSession, name: str) -> str:
-    """A fresh path in the folder that executors share; a local one only where the session has none."""
-    import tempfile
-    import uuid
-
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="pairlens-")
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-
-
 for _n, _e, _k in (("part", 0.01, "p_partkey"), ("orders", 0.01, "o_orderkey"), ("events", 0.01, "event_id"), ("documents", 0.001, "doc_id")):
     put(f"discover_{_n}", _discover(_n, _e, ("props",), _k))
 put("discover_conversations", _discover("conversations", 0.07, ("text",)))
-put("discover_lineitem", _discover("lineitem", 0.01, max_level=2))
-put("discover_j1", _discover("j1", 0.01, max_level=2, max_draws=16_384, gate_draws=8192))
-put("discover_ablation_ungated", _discover("part", 0.01, (), "p_partkey", gate="off", max_draws=8192, gate_draws=4096))
-put("discover_ablation_uniform", _discover("part", 0.13, (), "p_partkey", allocation="uniform", max_draws=16_384))
-put("discover_without_criterion", _discover("part", 0.01, (), "p_partkey", criterion=False, gate="off", max_draws=8192, gate_draws=4096))
+put("discover_lineitem", _discover("lineitem", 0.01))
+put("discover_j1", _discover("j1", 0.01))
+put("discover_ablation_ungated", _discover("part", 0.01, (), "p_partkey", gate="off"))
+put("discover_ablation_uniform", _discover("part", 0.13, (), "p_partkey", allocation="uniform"))
+put("discover_without_criterion", _discover("part", 0.01, (), "p_partkey", criterion=False, gate="off"))
 
 # ---- M15, M16: updates
 
@@ -409,32 +398,6 @@ def insert_region_tally_part(spark: SparkSession, sf: str) -> DataFrame:
     return _g1_counts(pairs.join(d.select("draw_no", "region"), "draw_no"), "region")
 
 
-@query(
-    f"WITH {_draws_sql('part', 2000, rows='SELECT count(*) // 2 FROM part')}, {_region_sql(100_000, 7 + 1_000_003)}, e AS (SELECT CAST(floor(2000 * (n2 * (n2 - 1) - n1 * (n1 - 1)) / (n1 * (n1 - 1))) AS BIGINT) AS more FROM z), "
-    f"o AS (SELECT draw_no, rx, ry FROM pr UNION ALL SELECT draw_no + 2000, rx, ry FROM w, e WHERE draw_no < more) SELECT {_counts_sql} FROM o JOIN part x ON x.p_partkey = rx JOIN part y ON y.p_partkey = ry"
-)
-def insert_merged_tally_part(spark: SparkSession, sf: str) -> DataFrame:
-    source, _ = _source(spark, sf, "part")
-    n = source.n_rows
-    more = int(dynamic.plan_extension(2000, n // 2, n).n_more)
-    old = draws.draw_pairs(spark, n // 2, 0, 2000)
-    new = draws.draw_region(spark, n // 2, n, 0, more, 7 + 1_000_003).select((F.col("draw_no") + 2000).alias("draw_no"), "rx", "ry")
-    return _g1_counts(fetch_pairs(source, old.unionByName(new), ["p_partkey", "p_retailprice"], 2000 + more))
-
-
-@query(f"WITH {_draws_sql('part')} SELECT {_counts_sql} FROM pr JOIN part x ON x.p_partkey = rx JOIN part y ON y.p_partkey = ry WHERE rx < (SELECT count(*) // 2 FROM part) AND ry < (SELECT count(*) // 2 FROM part)")
-def delete_replay_tally_part(spark: SparkSession, sf: str) -> DataFrame:
-    source, _ = _source(spark, sf, "part")
-    n = source.n_rows
-    removed = source.df.filter(F.col("p_partkey") >= n // 2).select(F.col("p_partkey").alias("o"))
-    d = draws.draw_pairs(spark, n, 0, N_DRAWS)
-    touched = d.join(removed, d.rx == removed.o, "left_semi").unionByName(d.join(removed, d.ry == removed.o, "left_semi")).distinct()
-    cols = ["p_partkey", "p_retailprice"]
-    whole, gone = _g1_counts(fetch_pairs(source, d, cols, N_DRAWS)), _g1_counts(fetch_pairs(source, touched, cols, N_DRAWS))
-    names = ["n", "k_a", "k_b", "k_ab"]
-    return whole.crossJoin(gone.toDF(*[f"{c}_gone" for c in names])).select(*[(F.col(c) - F.col(f"{c}_gone")).alias(c) for c in names])
-
-
 @query(f"WITH {_region_sql(N_DRAWS, 7)} SELECT {_counts_sql} FROM w JOIN part x ON x.p_partkey = rx JOIN part y ON y.p_partkey = ry")
 def delete_region_tally_part(spark: SparkSession, sf: str) -> DataFrame:
     source, _ = _source(spark, sf, "part")
@@ -448,16 +411,6 @@ def region_draws_part(spark: SparkSession, sf: str) -> DataFrame:
     return dynamic.region_counts(draws.draw_region(spark, n // 2, n, 0, N_DRAWS))
 
 
-@query()
-def insert_profile_part(spark: SparkSession, sf: str) -> DataFrame:
-    """A profile of half of part, brought up to the whole by drawing from the added pairs only."""
-    df = t(spark, sf, "part").select("p_partkey", "p_retailprice", "p_size")
-    space, n = predicate_space(df), df.count()
-    p = SamplingProfiler(space, [0.2, 0.01], max_draws=8192, max_level=2)
-    state = p.fit(RowSource(df.filter(F.col("p_partkey") < n // 2), n // 2, "dense_key", "p_partkey"))
-    return valid_dcs(spark, dynamic.insert_batch(state, RowSource(df, n, "dense_key", "p_partkey"), n // 2, p), 0.2)
-
-
 # ---- B2, B3, B8: classical ways
 
 
@@ -485,8 +438,8 @@ def _found_table(spark: SparkSession, space: PredicateSpace, found: list[baselin
 
 
 @query()
-def classical_eps_part(spark: SparkSession, sf: str) -> DataFrame:
-    return _found_table(spark, PART, baselines.SampledClassic(PART, 20_000, 0.01).fit(_source(spark, sf, "part")[0]))
+def sampled_classical_part(spark: SparkSession, sf: str) -> DataFrame:
+    return _found_table(spark, PART, baselines.SampledClassic(PART, 65_536, 0.01).fit(_source(spark, sf, "part")[0]))
 
 
 @query()
@@ -500,8 +453,8 @@ def classical_vs_dependence_counts(spark: SparkSession, sf: str) -> DataFrame:
     rows = []
     for name, eps in (("part", 0.01), ("conversations", 0.07)):
         source, space = _source(spark, sf, name)
-        found = baselines.SampledClassic(space, 20_000, eps).fit(source)
-        state = SamplingProfiler(space, eps, max_draws=16_384).fit(source)
+        found = baselines.SampledClassic(space, 65_536, eps).fit(source)
+        state = SamplingProfiler(space, eps).fit(source)
         rows.append((name, eps, len(found), valid_dcs(spark, state).count()))
     return spark.createDataFrame(rows, "relation STRING, eps DOUBLE, classical INT, dependence INT")
 
@@ -509,7 +462,7 @@ def classical_vs_dependence_counts(spark: SparkSession, sf: str) -> DataFrame:
 @query()
 def run_report_part(spark: SparkSession, sf: str) -> DataFrame:
     source, space = _source(spark, sf, "part")
-    return metrics.run_report(spark, SamplingProfiler(space, 0.01, max_draws=8192).fit(source))
+    return metrics.run_report(spark, SamplingProfiler(space, 0.01).fit(source))
 
 
 # ---- M18 to M20: uses
@@ -674,11 +627,15 @@ def op_scalar_nation(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return dict(_found)
+    from pairlens import studies
+
+    return _found | studies.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(_sql)
+    from pairlens import studies
+
+    return _sql | studies.oracle_sql()
 
 
 __all__ = ["ORD", "oracle_sql", "queries"]

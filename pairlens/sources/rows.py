@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -62,17 +65,22 @@ class RowSource:
         """The source cut down to the files that hold drawn rows, where that leaves out half of them or more: row numbers aren't pushed into scans, files are."""
         if self.mode != "file_row" or len(self.files) < 4:
             return self
-        starts = F.array(*[F.lit(b) for _, b in self.files])
-        hit = ordinals.select((F.size(F.filter(starts, lambda s: s <= F.col(ORD))) - 1).alias("k")).distinct().collect()
+        bases = ordinals.sparkSession.sparkContext.broadcast(np.array([b for _, b in self.files], np.int64))
+
+        def locate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.searchsorted(bases.value, batch.column(0).to_numpy(), "right") - 1))], ["k"])
+
+        hit = ordinals.select(ORD).mapInArrow(locate, "k BIGINT").distinct().collect()
         if 2 * len(hit) > len(self.files):
             return self
-        keep = [self.files[r.k] for r in hit]
+        keep = sorted(self.files[r.k] for r in hit)
         reader = self.df.sparkSession.read.schema(self.df.schema)
-        return replace(self, df=reader.parquet(*[f for f, _ in keep]), files=tuple(sorted(keep)))
+        return replace(self, df=reader.parquet(*[f for f, _ in keep]), files=tuple(sorted(keep, key=lambda f: f[1])))
 
-    def variance_floor(self, zeta: float) -> float:
-        """What drawing inside a pool adds to the variance of a share, as a U-statistic of the pool's rows."""
-        return 4 * zeta / self.n_rows if self.pool_of and self.pool_of > self.n_rows and self.n_rows else 0.0
+    def shrink(self, n: int) -> float:
+        """The share of n draws that counts where pairs are drawn inside a pool: its rows are shared by pairs, which adds 4 zeta / rows to the variance p (1 - p) / n of a share, zeta being p (1 - p) / 2 at most."""
+        return self.n_rows / (self.n_rows + 2 * n) if self.pool_of and self.pool_of > self.n_rows and n else 1.0
 
 
 def bottom_k(df: DataFrame, k: int, seed: int = 7) -> DataFrame:
@@ -85,10 +93,18 @@ def merge_pools(a: DataFrame, b: DataFrame, k: int, seed: int = 7) -> DataFrame:
     return bottom_k(a.unionByName(b), k, seed)
 
 
-def fetch_pairs(source: RowSource, draws: DataFrame, columns: list[str], n_draws: int) -> DataFrame:
-    """(draw_no, x, y): drawn rows as structs. One scan of the wanted columns; only rows that were drawn are shuffled, by draw."""
+def fetch_pairs(source: RowSource, draws: DataFrame, columns: list[str], n_draws: int, removed: DataFrame | None = None) -> DataFrame:
+    """(draw_no, x, y): drawn rows as structs. One scan of the wanted columns; only rows that were drawn are shuffled, by draw.
+
+    Draws of which a row isn't there, or is among ``removed`` (__ord), are left out; the removed rows themselves aren't shuffled.
+    """
+    hint = F.broadcast if n_draws <= BROADCAST_DRAWS else lambda x: x
     ends = draws.select("draw_no", F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("rx").alias(ORD)), F.struct(F.lit(1).alias("side"), F.col("ry").alias(ORD)))).alias("e")).select("draw_no", "e.side", F.col(f"e.{ORD}").alias(ORD))
     source = source.touched(ends)
+    if removed is not None:
+        gone = removed.join(hint(ends.select(ORD)), ORD, "left_semi").distinct()
+        ends = ends.join(hint(gone), ORD, "left_anti")
     rows = source.rows(columns).select(ORD, F.struct(*columns).alias("r"))
-    hits = rows.join(F.broadcast(ends) if n_draws <= BROADCAST_DRAWS else ends, ORD)
-    return hits.groupBy("draw_no").agg(F.max(F.when(F.col("side") == 0, F.col("r"))).alias("x"), F.max(F.when(F.col("side") == 1, F.col("r"))).alias("y"))
+    hits = rows.join(hint(ends), ORD)
+    both = hits.groupBy("draw_no").agg(F.max(F.when(F.col("side") == 0, F.col("r"))).alias("x"), F.max(F.when(F.col("side") == 1, F.col("r"))).alias("y"))
+    return both.filter("x IS NOT NULL AND y IS NOT NULL")

@@ -18,10 +18,14 @@ class ProfileService:
     """Rows are appended with ordinals below ``path``/rows, states below ``path``/state; ``on_batch`` is for foreachBatch.
 
     A batch that comes again is skipped: its rows are written to a folder of its own number, its state is committed under its number.
+    With ``key``, a row whose key is there already is left out. With ``op``, a column of the stream that isn't profiled, rows of value "delete" name by their key rows to be removed; of one
+    batch, insertions come first. ``keep``: a window of so many rows; when more are alive, the oldest are removed.
     """
 
-    def __init__(self, path: str, profiler: SamplingProfiler, key: str | None = None, insert_mode: str = "area"):
-        self.path, self.profiler, self.key, self.insert_mode = path, profiler, key, insert_mode
+    def __init__(self, path: str, profiler: SamplingProfiler, key: str | None = None, insert_mode: str = "area", op: str | None = None, keep: int | None = None):
+        if op and not key:
+            raise ValueError("removals need a key")
+        self.path, self.profiler, self.key, self.insert_mode, self.op, self.keep = path, profiler, key, insert_mode, op, keep
         self.listeners: list = []
 
     def rows(self, spark: SparkSession) -> DataFrame | None:
@@ -30,6 +34,32 @@ class ProfileService:
         except AnalysisException:
             return None
 
+    def source(self, spark: SparkSession, n: int) -> RowSource:
+        return RowSource(self.rows(spark).filter(F.col(ORD) < n).drop("batch"), n, "dense_key", ORD)
+
+    def _known(self, spark: SparkSession, batch: DataFrame, n_old: int) -> DataFrame | None:
+        """(key, __ord) of rows that have a key of the batch: the history is scanned within the batch's range of keys only, which Parquet's statistics prune, and isn't shuffled."""
+        old = self.rows(spark)
+        if old is None:
+            return None
+        span = batch.agg(F.min(self.key).alias("lo"), F.max(self.key).alias("hi")).first()
+        near = old.filter((F.col(ORD) < n_old) & F.col(self.key).between(F.lit(span.lo), F.lit(span.hi))).select(self.key, ORD)
+        return near.join(F.broadcast(batch.select(self.key).distinct()), self.key, "left_semi")
+
+    def _number(self, spark: SparkSession, rows: DataFrame, at: int, batch_id: int) -> int:
+        """Write rows with ordinals from ``at`` on: numbered within hash buckets of the batch, with the counts of the buckets before. Returns the end."""
+        part = rows.withColumn("__p", F.pmod(F.xxhash64(*rows.columns), F.lit(64)).cast("int"))
+        sizes = {r["__p"]: r["count"] for r in part.groupBy("__p").count().collect()}
+        base = []
+        for p in sorted(sizes):
+            base.append((p, at))
+            at += sizes[p]
+        if base:
+            offsets = F.broadcast(spark.createDataFrame(base, "__p INT, __b BIGINT"))
+            number = F.row_number().over(Window.partitionBy("__p").orderBy(*rows.columns)) - 1
+            part.withColumn(ORD, number).join(offsets, "__p").withColumn(ORD, F.col(ORD) + F.col("__b")).drop("__p", "__b").write.mode("overwrite").parquet(f"{self.path}/rows/batch={batch_id}")
+        return at
+
     def on_batch(self, batch: DataFrame, batch_id: int) -> ProfileState | None:
         spark = batch.sparkSession
         name = f"b{batch_id}"
@@ -39,34 +69,41 @@ class ProfileService:
         state = ProfileState.load(spark, f"{self.path}/state") if done else None
         n_old = state.n_rows if state else 0
         columns = self.profiler.space.columns
-        rows = batch.dropDuplicates([self.key]) if self.key else batch
+        rows = batch.filter(F.coalesce(F.col(self.op), F.lit("")) != "delete") if self.op else batch
+        rows = rows.dropDuplicates([self.key]) if self.key else rows
         rows = rows.select(*columns, *([self.key] if self.key and self.key not in columns else []))
-        old = self.rows(spark)
-        if self.key and old is not None:  # rows that an earlier batch brought already
-            rows = rows.join(old.filter(F.col(ORD) < n_old).select(self.key), self.key, "left_anti")
-        # ordinals: numbered within hash buckets of the batch, with the counts of the buckets before
-        part = rows.withColumn("__p", F.pmod(F.xxhash64(*rows.columns), F.lit(64)).cast("int"))
-        sizes = {r["__p"]: r["count"] for r in part.groupBy("__p").count().collect()}
-        base, at = [], n_old
-        for p in sorted(sizes):
-            base.append((p, at))
-            at += sizes[p]
-        if at == n_old:
-            if state:
-                state.save(spark, f"{self.path}/state", name)
-            return state
-        offsets = F.broadcast(spark.createDataFrame(base, "__p INT, __b BIGINT"))
-        number = F.row_number().over(Window.partitionBy("__p").orderBy(*rows.columns)) - 1
-        part.withColumn(ORD, number).join(offsets, "__p").withColumn(ORD, F.col(ORD) + F.col("__b")).drop("__p", "__b").write.mode("overwrite").parquet(f"{self.path}/rows/batch={batch_id}")
-        source = RowSource(self.rows(spark).filter(F.col(ORD) < at).drop("batch"), at, "dense_key", ORD)
-        if state is None or state.n_rows < 2:
-            state = self.profiler.fit(source)
-        else:
-            state = dynamic.insert_batch(state, source, n_old, self.profiler, self.insert_mode)
+        known = self._known(spark, rows, n_old) if self.key else None
+        if known is not None:  # rows that an earlier batch brought already
+            rows = rows.join(known.select(self.key).distinct(), self.key, "left_anti")
+        n = self._number(spark, rows, n_old, batch_id)
+        folder = f"{self.path}/tombstones/{name}"
+        if n > n_old:
+            if state is None or state.n_alive < 2:
+                state = self.profiler.fit(self.source(spark, n)) if not (state and state.removed) else dynamic.insert_batch(state, self.source(spark, n), n_old, self.profiler)
+            else:
+                state = dynamic.insert_batch(state, self.source(spark, n), n_old, self.profiler, self.insert_mode)
+        if state is None:
+            return None
+        if self.op:
+            gone = self._known(spark, batch.filter(F.col(self.op) == "delete"), n)
+            if gone is not None:
+                state = dynamic.delete_batch(state, self.source(spark, n), gone.select(ORD), self.profiler, folder=folder)
+        if self.keep is not None and state.n_alive > self.keep:
+            state = dynamic.delete_batch(state, self.source(spark, n), self._oldest(spark, state, state.n_alive - self.keep), self.profiler, folder=f"{folder}-window")
         state.save(spark, f"{self.path}/state", name)
         self.publish(spark, state)
         return state
 
+    def _oldest(self, spark: SparkSession, state: ProfileState, n: int) -> DataFrame:
+        """(__ord) of the n live rows of least ordinals: the window's past end moves over tombstones that are there already."""
+        past = state.tombstones(spark)
+        low = 0 if past is None else state.options.get("window_from", 0)
+        end = low + n
+        while past is not None and (more := n - (end - low - past.filter(F.col(ORD).between(low, end - 1)).count())) > 0:
+            end += more
+        state.options["window_from"] = end
+        return spark.range(low, end).select(F.col("id").alias(ORD))
+
     def publish(self, spark: SparkSession, state: ProfileState) -> None:
         """Point the views at the new version and re-run standing queries."""
         dcs = [state.space.text(c.mask) for c in emitted(state) if all(state.space.predicates[b].kind == "pair" for b in state.space.bits(c.mask))]

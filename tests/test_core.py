@@ -84,13 +84,76 @@ def test_bitmaps_count_prefixes():
         assert m.count([0, 2], 0, stop) == int(((words[:stop, 0] & 5) == 5).sum())
 
 
+def old_effect(k, kp, kq, kr, n):
+    """The effect's error from the covariances of four tallies of one sample, written out."""
+    p = [(k + 0.5) / (n + 2), (kp + 1) / (n + 2), (kq + 1) / (n + 2), (kr + 2) / (n + 2)]
+    sign, union = (1, -1, -1, 1), ((0, 0, 0, 0), (0, 1, 0, 1), (0, 0, 2, 2), (0, 1, 2, 3))
+    return math.sqrt(sum(sign[a] * sign[b] * (p[union[a][b]] / (p[a] * p[b]) - 1) / (n + 2) for a in range(4) for b in range(4)))
+
+
 def test_effect_and_hypergeometric():
-    d, se, expected = dependence.effect([(1000, 20), (1000, 200), (1000, 300), (1000, 1000)])
-    assert abs(d - math.log(20.5 * 1002 / (201 * 301))) < 0.01 and expected > 50 and d / se < -4
-    assert dependence.effect([(1000, 20), (1000, 200), (1000, 300), (1000, 1000)], "independent")[1] > se
+    for k, kp, kq, kr, n in ((20, 200, 300, 1000, 1000), (8, 40, 90, 300, 1000), (1, 30, 30, 800, 5000)):
+        d, se, expected = dependence.cells_effect([k], [kp], [kq], [kr])
+        assert abs(d[0] - math.log((k + 0.5) * (kr + 2) / ((kp + 1) * (kq + 1)))) < 1e-12 and abs(se[0] - old_effect(k, kp, kq, kr, n)) < 1e-9
+        assert dependence.cells_effect([k], [kp], [kq], [kr], "independent")[1][0] > se[0]
+    beta = dependence.cells_effect([200], [2000], [3000], [10_000], "beta")[1][0]
+    assert abs(beta / dependence.cells_effect([200], [2000], [3000], [10_000])[1][0] - 1) < 0.1
     assert abs(dependence.hypergeometric_tail(2, 5, 4, 10) - sum(math.comb(5, j) * math.comb(5, 4 - j) for j in range(3)) / math.comb(10, 4)) < 1e-12
 
 
+def test_the_exact_tail_decides_small_counts():
+    # 3 joint hits where 9 are expected among 100: below the guard, but surely too few
+    row = np.array([[100, 30, 30, 0]])
+    assert dependence.judge(row, 3.0).undecided[0] and not dependence.judge(row, 3.0).related[0]
+    found = dependence.judge(row, 3.0, small="exact")
+    assert found.lowering[0] and found.related[0] and not found.undecided[0]
+    assert not dependence.judge(np.array([[100, 30, 30, 9]]), 3.0, small="exact").related[0]
+
+
+def test_partner_rules_on_three_predicates():
+    rng = np.random.default_rng(4)
+    a = rng.random(20_000) < 0.3
+    b = np.where(a, rng.random(20_000) < 0.1, rng.random(20_000) < 0.5)
+    c = rng.random(20_000) < 0.4  # nothing to do with either
+    hit = [a, b, c]
+    counts = np.array([[np.logical_and.reduce([np.ones(20_000, bool), *(hit[j] for j in range(3) if s >> j & 1)]).sum() for s in range(8)]])
+    found = dependence.judge(counts, 4.0)
+    assert found.related[0] and not found.lowering[0]
+    two = counts[:, [0, 1, 2, 3]]
+    assert dependence.judge(two, 4.0).lowering[0] and dependence.judge(two, 4.0, partner="all").lowering[0]
+
+
+def test_the_criterion_keeps_its_error_under_independence():
+    rng = np.random.default_rng(7)
+    n, runs = 4000, 3000
+    cells = rng.multinomial(n, np.outer([0.3, 0.7], [0.2, 0.8]).ravel(), runs)
+    counts = np.stack([np.full(runs, n), cells[:, 0] + cells[:, 1], cells[:, 0] + cells[:, 2], cells[:, 0]], 1)
+    delta, se, _ = dependence.cells_effect(counts[:, 3], counts[:, 1], counts[:, 2], counts[:, 0])
+    assert 0.9 < (delta / se).std() < 1.05 and abs((delta / se).mean()) < 0.1
+    assert dependence.judge(counts, 4.0).related.mean() < 0.002
+
+
+def test_table_and_engine_judge_alike(spark):
+    rng = np.random.default_rng(2)
+    rows = []
+    for _ in range(20):
+        hit = [rng.random(3000) < p for p in rng.uniform(0.2, 0.8, 3)]
+        hit[1] |= hit[0] & (rng.random(3000) < 0.3)
+        rows.append([int(np.logical_and.reduce([np.ones(3000, bool), *(hit[j] for j in range(3) if s >> j & 1)]).sum()) for s in range(8)])
+    found = dependence.judge(np.array(rows), 4.0)
+    for i, r in enumerate(rows):
+        table = spark.createDataFrame([([j for j in range(3) if s >> j & 1], 3000, k) for s, k in enumerate(r) if s], "bits ARRAY<INT>, n BIGINT, k BIGINT")
+        if i < 4:
+            got = dependence.lowering_of(dependence.dependence(table)).filter("size(bits) = 3").first()
+            assert (got.related, got.lowering) == (bool(found.related[i]), bool(found.lowering[i]))
+
+
+def test_atoms_and_nested_counts():
+    atoms = np.array([5, 1, 2, 0, 4, 3, 0, 7])
+    counts = dynamic._at_least(atoms)
+    assert counts[0] == atoms.sum() and counts[7] == 7 and counts[5] == 3 + 7 and dynamic._atoms(counts).tolist() == atoms.tolist()
+
+
 def test_shares_by_largest_remainder():
     assert allocate.shares(np.array([1.0, 1.0, 1.0]), 100).sum() == 100
     assert allocate.shares(np.array([3.0, 1.0]), 640, 64).tolist() == [512, 128] or allocate.shares(np.array([3.0, 1.0]), 640, 64).sum() == 640
@@ -127,11 +190,12 @@ def test_discovery_finds_the_order_relation_and_little_else(spark, part, half):
 def test_the_sampled_share_is_calibrated(spark, part, half):
     space, p = half
     source = RowSource.of(part, "dense_key", "p_partkey")
-    w = words_of(source, draws.draw_pairs(spark, 2000, 0, 40_000), space, 40_000)[:, 0]
+    w = words_of(source, draws.draw_pairs(spark, 2000, 0, 300_000), space, 0, 300_000)[0][:, 0]
     m = space.mask(["x.p_partkey < y.p_partkey", "x.p_retailprice > y.p_retailprice"])
-    hits = ((w & m) == m).reshape(40, 1000).sum(1)
-    lo, hi = P.interval(np.full(40, 1000), hits)
-    assert metrics.coverage(list(zip(lo, hi)), 499_500 / 3_998_000) >= 0.85
+    hits = ((w & m) == m).reshape(300, 1000).sum(1)
+    lo, hi = P.interval(np.full(300, 1000), hits)
+    # at 300 intervals of nominal 0.95, one binomial standard deviation is 0.0126
+    assert 0.91 <= metrics.coverage(list(zip(lo, hi)), 499_500 / 3_998_000) <= 0.99
 
 
 def test_insert_and_delete_follow_the_closed_form(spark, part, half):
@@ -146,20 +210,66 @@ def test_insert_and_delete_follow_the_closed_form(spark, part, half):
         c = after.candidates[m]
         assert abs(c.k / c.n - 0.12494) < 5 * math.sqrt(0.11 / c.n), mode
         assert (c.n <= before.candidates[m].n + 1) == mode.startswith("thin")
-    after = dynamic.insert_batch(before, whole, 1000, p)
+    after = dynamic.insert_batch(before, whole, 1000, p, resume=False)
     removed = part.filter("p_partkey >= 1000").selectExpr("p_partkey AS __ord")
-    back = dynamic.delete_batch(after, whole, removed, 1000, p)
+    back = dynamic.delete_batch(after, whole, removed, p, resume=False)
     for k, c in before.candidates.items():
-        assert (back.candidates[k].n, back.candidates[k].k) == (c.n, c.k)
+        assert back.candidates[k].counts == c.counts
     assert {c.mask for c in emitted(back, 0.2)} == {c.mask for c in emitted(before, 0.2)}
-    sub = dynamic.delete_batch(after, whole, removed, 1000, p, "subtract").candidates[m]
+    sub = dynamic.delete_batch(after, whole, removed, p, "subtract").candidates[m]
     assert 0 <= sub.k <= sub.n and sub.k / sub.n < 0.2
     assert dynamic.diff(before, after, 0.2)["kept"]
 
 
+def test_any_sequence_of_changes_stays_uniform(spark, part, half):
+    """Insert, remove, insert, remove again (some rows twice), slide: tallies stay within four standard deviations of the exact share of live pairs."""
+    space, p = half
+    source = lambda n: RowSource(part, n, "dense_key", "p_partkey")
+    gone = lambda c: part.filter(c).selectExpr("p_partkey AS __ord")
+    state = p.fit(source(1000))
+    rows = part.toPandas().sort_values("p_partkey").reset_index(drop=True)
+    m = space.canonical(space.mask(["x.p_partkey < y.p_partkey", "x.p_retailprice > y.p_retailprice"]))
+    e = space.canonical(space.mask(["x.p_size = y.p_size"]))
+    live = np.zeros(2000, bool)
+    live[:1000] = True
+
+    def check(what):
+        r = rows[live]
+        n = len(r)
+        less = sum((r.p_retailprice.to_numpy()[:i] > v).sum() for i, v in enumerate(r.p_retailprice.to_numpy()))
+        same = sum(c * (c - 1) for c in r.p_size.value_counts())
+        assert state.n_alive == n, what
+        for mask, exact in ((m, less), (e, same)):
+            c, q = state.candidates[mask], exact / (n * (n - 1))
+            assert c.n > 500 and abs(c.k / c.n - q) < 4 * math.sqrt(q * (1 - q) / c.n) + 1e-9, (what, space.text(mask), c.k / c.n, q)
+
+    for what, n, cut in (("remove", 1000, "p_partkey < 400"), ("insert", 1500, None), ("remove", 1500, "p_partkey % 7 = 0"), ("insert", 1510, None), ("remove", 1510, "p_partkey % 14 = 0 OR p_partkey BETWEEN 1200 AND 1300")):
+        if cut:
+            state = dynamic.delete_batch(state, source(n), gone(f"({cut}) AND p_partkey < {n}"), p)
+            live &= ~rows.eval(cut.replace(" = ", " == ").replace(" OR ", " | ").replace("p_partkey BETWEEN 1200 AND 1300", "(p_partkey >= 1200 & p_partkey <= 1300)").replace("p_partkey % 14 == 0 |", "(p_partkey % 14 == 0) |")).to_numpy()
+        else:
+            live[len(live[:n]) - (n - int(state.n_rows)) : n] = True
+            state = dynamic.insert_batch(state, source(n), state.n_rows, p)
+        check((what, n, cut))
+    state = dynamic.window_slide(state, source(2000), 1510, gone("p_partkey < 900"), p)
+    live[1510:] = True
+    live[:900] = False
+    check("slide")
+    again = ProfileState.load(spark, (path := f"file:///tmp/pairlens-test-{id(state)}") if state.save(spark, f"file:///tmp/pairlens-test-{id(state)}") >= 0 else "")
+    assert again.removed == state.removed and again.candidates[m].counts == state.candidates[m].counts
+    empty = dynamic.delete_batch(state, source(2000), gone("true"), p)
+    assert empty.n_alive == 0 and emitted(empty) == [] and all(c.n == 0 for c in empty.candidates.values())
+
+
+def test_small_batches_get_their_share_in_the_mean():
+    ups = np.array([dynamic.rounding(7, k) for k in range(2000)])
+    assert abs(ups.mean() - 0.5) < 0.03 and abs(np.floor(0.2 + ups).mean() - 0.2) < 0.04
+
+
 def test_state_round_trip_and_idempotent_batches(spark, part, half, tmp_path):
     space, p = half
     state = p.fit(RowSource(part, 2000, "dense_key", "p_partkey"))
+    assert state.options["fetch_jobs"] == 1
     path = f"file://{tmp_path}/state"
     assert state.save(spark, path, "b1") == 0 and state.save(spark, path, "b1") == 0 and state.save(spark, path, "b2") == 1
     again = ProfileState.load(spark, path)
@@ -183,7 +293,7 @@ def test_row_addressing(spark, part, tmp_path):
     few = source.touched(spark.createDataFrame([(0,), (1,)], f"{ORD} BIGINT"))
     assert len(few.files) == 1 and few.rows(["p_size"]).count() < 2000
     pool = RowSource.of(df, "pool", pool_size=500, folder=f"file://{tmp_path}/pool")
-    assert pool.n_rows == 500 and pool.variance_floor(0.25) > 0
+    assert pool.n_rows == 500 and 0.1 < pool.shrink(1000) < 0.3 and source.shrink(1000) == 1.0
 
 
 def test_null_control_has_no_relations(spark):
@@ -217,6 +327,9 @@ def test_session_and_service(spark, part, tmp_path):
     s.remove("p_partkey >= 1000")
     assert s.rows.count() == 1000 and [x["step"] for x in s.log] == ["load", "insert", "remove"]
     assert relation[0] in s.texts() and s.history().count() == 3
+    s.remove(part.filter("p_partkey < 10"))
+    s.insert(part.filter("p_partkey >= 1900"))
+    assert s.rows.count() == 1090 and s.state.n_alive == 1090
     p = SamplingProfiler(predicate_space(part), 0.2, max_draws=2048, gate_draws=1024, max_level=2)
     live = ProfileService(f"file://{tmp_path}/live", p, key="p_partkey")
     part.filter("p_partkey < 500").coalesce(1).write.parquet(f"file://{tmp_path}/in/a")
@@ -230,6 +343,6 @@ def test_session_and_service(spark, part, tmp_path):
 
 
 
-@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(("tally", "dependence", "insert", "delete", "two_order", "fd_", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused"))))
+@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(("tally", "dependence", "insert", "delete", "two_order", "fd_", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update", "discover", "classical", "worked", "upload", "stream", "point", "shortest"))))
 def test_queries_match_sql(spark, duck, name):
     assert rows_of(Q.queries()[name](spark, f"{DATA}/sf0.001")) == duck("sf0.001", Q.oracle_sql()[name])
