@@ -5,7 +5,7 @@ than n / (COUNTERS + 1) rows is among the candidates. Their exact counts and lea
 broadcast with their winners, so that rows of a heavy digest other than the winner go on the map side. The other digests take an ordinary shuffle, in which none is hot.
 
 Of equal texts the least id stays; repeated rows are copies like any other; null texts are never equal (each row stays, n_copies 1); the empty text is a text like
-others. Rows with a null id stay only if their text has no other id. Other columns are ignored.
+others, a very long one too. Rows with a null id stay only if their text has no other id. An empty table has no survivors. Ids may be of any type that has an order. Other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import keyed_join, lean, materialise, packed, unpacked
+from .shared import id_of, id_type, keyed_join, lean, materialise, packed, unpacked
 
 COUNTERS = 1000
 MERGE_WIDTH = 1000
@@ -56,14 +56,14 @@ def frequent_keys(keys: DataFrame, k: int = COUNTERS) -> DataFrame:
 
 def survivors(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, digest, n_copies, heavy): one row a distinct text, with the id that stays; null texts have no digest."""
-    rows = materialise(docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.unhex(F.sha2(F.col(text_col).cast("binary"), 256)).alias("digest")))
+    rows = materialise(docs.select(id_of(docs, id_col).alias("doc_id"), F.unhex(F.sha2(F.col(text_col).cast("binary"), 256)).alias("digest")))
     some = rows.filter("digest IS NOT NULL")
     n = some.count()
     # the first eight bytes are a key for counting; heavy digests are verified in full
     key = F.conv(F.substring(F.hex("digest"), 1, 15), 16, 10).cast("bigint")
     candidates = frequent_keys(some.select(key.alias("key"), F.lit(1).cast("bigint").alias("n")), k).select("key")
     heavy = some.withColumn("key", key).join(F.broadcast(candidates), "key", "left_semi").groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n_copies")).filter(F.col("n_copies") * (k + 1) > F.lit(n))
-    heavy = docs.sparkSession.createDataFrame(heavy.collect(), "digest BINARY, doc_id BIGINT, n_copies BIGINT")  # k rows at most
+    heavy = docs.sparkSession.createDataFrame(heavy.collect(), f"digest BINARY, doc_id {id_type(docs, id_col)}, n_copies BIGINT")  # k rows at most
     light = some.join(F.broadcast(heavy.select("digest")), "digest", "left_anti").groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n_copies"))
     out = [x.select("doc_id", F.lower(F.hex("digest")).alias("digest"), "n_copies", F.lit(h).alias("heavy")) for x, h in ((light, False), (heavy, True))]
     null = rows.filter("digest IS NULL").select("doc_id", F.lit(None).cast("string").alias("digest"), F.lit(1).cast("bigint").alias("n_copies"), F.lit(False).alias("heavy"))
@@ -72,8 +72,8 @@ def survivors(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_c
 
 def drop_exact_duplicates(docs: DataFrame, k: int = COUNTERS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents' rows whose id stays, with all their columns; rows of one id and one text stay together."""
-    kept = materialise(survivors(docs, k, id_col, text_col).select(F.col("doc_id").alias("__keep")).filter("__keep IS NOT NULL").distinct())
-    rows = packed(docs, id=id_col).withColumn("__keep", F.col("id").cast("bigint"))
+    kept = materialise(survivors(docs, k, id_col, text_col).select(F.col("doc_id").cast(docs.schema[id_col].dataType).alias("__keep")).filter("__keep IS NOT NULL").distinct())
+    rows = packed(docs, id=id_col).withColumn("__keep", F.col("id"))
     return unpacked(keyed_join(rows, kept, "__keep", "left_semi", kept.count()))
 
 

@@ -5,7 +5,8 @@ Spans are half-open byte ranges of the UTF-8 text, reported as character ranges.
 ``split``: to every section in proportion to its bytes (counts are then fractions). Under each rule the counts of a document add up to its tokens.
 Sections are sentences (``.``, ``!`` or ``?`` and the spaces after it end one; so does a line end) or lines; each byte belongs to one section. The
 space after a sentence counts with that sentence while byte-level tokens hold it with the next word, so most sentence bounds are crossed.
-An empty or null text has one empty section; rows are independent, repeated ones too.
+An empty or null text has one empty section; a very long one is encoded whole; rows are independent, repeated ones too; an empty table gives an empty result. Ids may be of any type; other columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -18,10 +19,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .shared import lean
+from .shared import id_of, id_type, lean
 
 RULES = ("first", "last", "majority", "split")
-SCHEMA = "doc_id BIGINT, section BIGINT, char_start BIGINT, char_end BIGINT, n_tokens DOUBLE, n_crossing BIGINT"
+SCHEMA = "doc_id {id}, section BIGINT, char_start BIGINT, char_end BIGINT, n_tokens DOUBLE, n_crossing BIGINT"
 
 
 def attribute(token_ends: np.ndarray, cuts: np.ndarray, rule: str) -> tuple[np.ndarray, np.ndarray]:
@@ -113,7 +114,7 @@ def section_counts(docs: DataFrame, rule: str = "majority", sections: str = "sen
     """One row a section of every document: its character span, its tokens and how many tokens cross its bounds. A map without shuffle."""
     if rule not in RULES or sections not in ("sentences", "lines"):
         raise ValueError(f"rule is one of {RULES}, sections are sentences or lines")
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_rows(tokenizer, rule, sections), "bpe"), SCHEMA)
+    return docs.select(id_of(docs, id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_rows(tokenizer, rule, sections), "bpe"), SCHEMA.format(id=id_type(docs, id_col)))
 
 
 def field_counts(rows: DataFrame, fields: list[str], rule: str = "majority", separator: str = "\n", tokenizer: str = bpe.TOKENIZER, id_col: str = "doc_id") -> DataFrame:
@@ -122,5 +123,5 @@ def field_counts(rows: DataFrame, fields: list[str], rule: str = "majority", sep
         raise ValueError(f"rule is one of {RULES}")
     cols = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in fields]
     cols = [F.concat(c, F.lit(separator)) for c in cols[:-1]] + cols[-1:]
-    sized = rows.select(F.col(id_col).cast("bigint").alias("doc_id"), F.concat(*cols).alias("text"), F.array(*[F.octet_length(c).cast("bigint") for c in cols]).alias("lens"))
-    return sized.mapInArrow(lean(_rows(tokenizer, rule, "fields"), "bpe"), SCHEMA)
+    sized = rows.select(id_of(rows, id_col).alias("doc_id"), F.concat(*cols).alias("text"), F.array(*[F.octet_length(c).cast("bigint") for c in cols]).alias("lens"))
+    return sized.mapInArrow(lean(_rows(tokenizer, rule, "fields"), "bpe"), SCHEMA.format(id=id_type(rows, id_col)))
