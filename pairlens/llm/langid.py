@@ -1,12 +1,14 @@
 """Language identification, word first: known words by their log frequency in each language, unseen words by character n-grams.
 
 Trained on labelled rows, TRAIN_DOCS of them at most (those of the least id hashes: a documented bound on fitting only): words and
-their counts for each label; then, over the words with their counts, character n-grams (of ``_word_``) for n = MAX_GRAM down to 1. A text's score
-for a language is the mean over its words: a known word has its smoothed log frequency; an unknown one, at each character place, that of the longest n-gram known there, an n-gram of
+their counts for each label; then, over all those words with their counts, character n-grams (of ``_word_``) for n = MAX_GRAM down to 1. The model holds all of them, unless a language has more
+than MAX_WORDS distinct words in the sample: then that language's rarest words are left out (their n-grams too), whatever the others have.
+A text's score for a language is the mean over its words: a known word has its smoothed log frequency; an unknown one, at each character place, that of the longest n-gram known there, an n-gram of
 n characters standing in for the next shorter one at a penalty of BACKOFF a step. Words are runs of letters of any script, lower-cased.
 
 A text is rejected (language null) if it has no words, if no word and no n-gram of two or more characters in it is known, or if the two best languages score the same.
-Null and empty texts are rejected; equal texts get equal results; rows are independent. Without labelled rows every text is rejected.
+Null, empty and wordless texts are rejected; a very long text is scored as a whole; equal texts get equal results; rows are independent, repeated ids too. Without labelled rows every text is rejected, and
+an empty table gives an empty result. Ids may be of any type. Columns of the input can have any names: keep_identified adds none.
 """
 
 from __future__ import annotations
@@ -16,62 +18,62 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import vectext as V
-from .shared import CACHES, lean, packed, unpacked
+from .shared import CACHES, id_of, lean, materialise, packed, unpacked
 
-TRAIN_DOCS, MAX_WORDS, MAX_GRAMS, MAX_GRAM = 20_000, 40_000, 60_000, 4
+TRAIN_DOCS, MAX_WORDS, MAX_GRAM = 20_000, 1_000_000, 4
 BACKOFF = 0.4
 CACHE_WORDS = 100_000
 FACTS = "pred_lang STRING, score DOUBLE, margin DOUBLE, n_words BIGINT, known_share DOUBLE"
 
 
 def _sample(docs: DataFrame, bound: int, id_col: str, text_col: str, lang_col: str) -> DataFrame:
-    rows = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(lang_col).cast("string").alias("lang")).filter("lang IS NOT NULL AND id IS NOT NULL")
-    ids = rows.select("id").orderBy(F.xxhash64("id"), "id").limit(bound).distinct()
-    return docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(lang_col).cast("string").alias("lang"), F.col(text_col).alias("text")).filter("lang IS NOT NULL").join(F.broadcast(ids), "id")
+    rows = docs.select(id_of(docs, id_col).alias("id"), F.col(lang_col).cast("string").alias("lang")).filter("lang IS NOT NULL AND id IS NOT NULL")
+    ids = rows.select("id").distinct().orderBy(F.xxhash64("id"), "id").limit(bound)
+    return docs.select(id_of(docs, id_col).alias("id"), F.col(lang_col).cast("string").alias("lang"), F.col(text_col).alias("text")).filter("lang IS NOT NULL").join(F.broadcast(ids), "id")
 
 
 class Model:
     """Log frequencies by hash: rows of ``words`` and of ``grams[n]`` are in the order of their sorted hashes."""
 
-    def __init__(self, langs: list[str], words: list[tuple[str, list[int]]]):
-        self.langs, self.key = langs, uuid.uuid4().hex
-        k = max(len(langs), 1)
-        counts = np.array([c for _, c in words], float).reshape(-1, k)
-        self.words, self.word_logp = self._logp([w for w, _ in words], counts, MAX_WORDS)
-        self.grams = {}
-        for n in range(MAX_GRAM, 0, -1):
-            total: dict[str, np.ndarray] = {}
-            for (w, _), c in zip(words, counts):
-                p = f"_{w}_"
-                for i in range(len(p) - n + 1):
-                    g = p[i : i + n]
-                    total[g] = total.get(g, 0) + c
-            self.grams[n] = self._logp(list(total), np.array(list(total.values())).reshape(-1, k), MAX_GRAMS, n)
-
-    def _logp(self, keys: list[str], counts: np.ndarray, most: int, n: int = 0) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes, sorted, and log relative frequencies with add-half smoothing; of more than ``most`` keys, the most frequent."""
-        if not keys:
-            return np.zeros(0, np.uint64), np.zeros((0, counts.shape[1]))
-        total = counts.sum(0)
-        logp = np.log(counts + 0.5) - np.log(total + 0.5 * len(keys))
-        best = sorted(range(len(keys)), key=lambda i: (-counts[i].sum(), keys[i]))[:most]
-        h = gram_hash([keys[i] for i in best], n) if n else word_hash([keys[i] for i in best])
-        order = np.argsort(h)
-        return h[order], logp[np.array(best)[order]]
-
-    def score_unknown(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def __init__(self, counted: pa.Table):
+        """counted: lang, word, n; a row a word of a language."""
+        self.langs, self.key = sorted(set(counted["lang"].to_pylist())), uuid.uuid4().hex
+        lang = np.searchsorted(self.langs, counted["lang"].to_pylist()) if self.langs else np.zeros(0, np.int64)
+        n, parts = counted["n"].to_numpy(), {k: [] for k in range(MAX_GRAM + 1)}
+        for a, b, raw, offsets in V.chunks(counted["word"]):
+            parts[0].append((V.span_hashes(raw, offsets[:-1], offsets[1:]), lang[a:b], n[a:b]))
+            codes, owner, room = _padded(raw.tobytes(), offsets)
+            for k in range(1, MAX_GRAM + 1):
+                at = np.flatnonzero(room >= k)
+                parts[k].append(_summed(_roll(codes, at, k), lang[a:b][owner[at]], n[a:b][owner[at]], len(self.langs)))
+        self.words, self.word_logp = self._logp(parts[0])
+        self.grams = {k: self._logp(parts[k]) for k in range(MAX_GRAM, 0, -1)}
+
+    def _logp(self, parts: list) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes, sorted, and log relative frequencies with add-half smoothing."""
+        if not parts:
+            return np.zeros(0, np.uint64), np.zeros((0, len(self.langs)), np.float32)
+        h, lang, n = (np.concatenate([p[j] for p in parts]) for j in range(3))
+        keys, at = np.unique(h, return_inverse=True)
+        out = np.empty((keys.size, len(self.langs)), np.float32)
+        for k in range(len(self.langs)):
+            mine = lang == k
+            c = np.bincount(at[mine], weights=n[mine], minlength=keys.size)
+            out[:, k] = np.log(c + 0.5) - np.log(c.sum() + 0.5 * keys.size)
+        return keys, out
+
+    def score_unknown(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(scores of each word, whether an n-gram of two or more characters of it is known)."""
         k = len(self.langs)
-        size = np.array([len(w) + 2 for w in words])
+        ends = np.cumsum([len(w) for w in words])
+        codes, owner, room = _padded(b"".join(words), np.concatenate([[0], ends]))
+        size = np.bincount(owner, minlength=len(words))
         at = np.concatenate([[0], np.cumsum(size)])
-        codes = np.frombuffer("".join(f"_{w}_" for w in words).encode("utf-32-le"), np.uint32).astype(np.uint64)
-        owner = np.repeat(np.arange(size.size), size)
-        room = at[1:][owner] - np.arange(codes.size)
         logp = np.zeros((codes.size, k))
         left = np.ones(codes.size, bool)
         strong = np.zeros(size.size, bool)
@@ -93,6 +95,34 @@ class Model:
         return np.add.reduceat(logp, at[:-1]) / size[:, None], strong
 
 
+def _padded(data: bytes, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(code points of ``_word_`` for all words, each one's word, characters from it to the end of its word). ``offsets`` are the words' bytes."""
+    raw = np.frombuffer(data, np.uint8)
+    chars = np.concatenate([[0], np.cumsum((raw & 0xC0) != 0x80)])[offsets]
+    text = np.frombuffer(data.decode("utf-8", "replace").encode("utf-32-le"), np.uint32)
+    if chars[-1] != text.size:  # bytes that are no text: word by word
+        words = [data[a:b].decode("utf-8", "replace") for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+        chars = np.concatenate([[0], np.cumsum([len(w) for w in words])]).astype(np.int64)
+        text = np.frombuffer("".join(words).encode("utf-32-le"), np.uint32)
+    size = np.diff(chars) + 2
+    ends = np.cumsum(size)
+    codes = np.full(int(ends[-1]) if ends.size else 0, ord("_"), np.uint64)
+    inner = np.ones(codes.size, bool)
+    inner[ends - 1] = False
+    inner[ends - size] = False
+    codes[inner] = text
+    owner = np.repeat(np.arange(size.size), size)
+    return codes, owner, ends[owner] - np.arange(codes.size)
+
+
+def _summed(h: np.ndarray, lang: np.ndarray, n: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Counts summed by (hash, language)."""
+    keys, at = np.unique(h, return_inverse=True)
+    c = np.bincount(at * k + lang, weights=n, minlength=keys.size * k)
+    hit = np.flatnonzero(c)
+    return keys[hit // k], hit % k, c[hit]
+
+
 def _roll(codes: np.ndarray, pos: np.ndarray, n: int) -> np.ndarray:
     x = np.zeros(pos.size, np.uint64)
     for j in range(n):
@@ -111,7 +141,7 @@ def word_hash(words: list[str]) -> np.ndarray:
 
 
 def train(docs: DataFrame, bound: int = TRAIN_DOCS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
-    """Count words by label over the labelled sample (map-side first), keep the most frequent, and build the model from them."""
+    """Count words by label over the labelled sample (map-side first), and build the model from them; what comes to the driver is bound by the sample."""
     rows = _sample(docs, bound, id_col, text_col, lang_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -133,9 +163,11 @@ def train(docs: DataFrame, bound: int = TRAIN_DOCS, id_col: str = "doc_id", text
                 )
 
     words = rows.select("lang", "text").mapInArrow(lean(run), "lang STRING, word STRING, n BIGINT").groupBy("lang", "word").agg(F.sum("n").alias("n"))
-    top = words.groupBy("word").agg(F.sum("n").alias("total"), F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by")).orderBy(F.desc("total"), "word").limit(2 * MAX_WORDS).collect()
-    langs = sorted({x for r in top for x in r.by})
-    return Model(langs, [(r.word, [r.by.get(x, 0) for x in langs]) for r in top])
+    words = materialise(words)
+    if words.groupBy("lang").count().filter(F.col("count") > MAX_WORDS).limit(1).count():
+        rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))
+        words = words.withColumn("r", rank).filter(F.col("r") <= MAX_WORDS).drop("r")
+    return Model(words.toArrow())
 
 
 def _alphabetic(folded: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -145,7 +177,7 @@ def _alphabetic(folded: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.
 
 
 class Scorer:
-    """A model with the scores of the words that this worker has met."""
+    """A model with the scores of unknown words that this worker has met."""
 
     last: dict[str, Scorer] = {}
 
@@ -159,9 +191,7 @@ class Scorer:
 
     def __init__(self, model: Model):
         self.model = model
-        k = len(model.langs)
-        self.hashes = model.words
-        self.scores = np.concatenate([model.word_logp, np.ones((model.words.size, 1))], 1) if model.words.size else np.zeros((0, k + 1))
+        self.hashes, self.scores = np.zeros(0, np.uint64), np.zeros((0, len(model.langs) + 1))
 
     def score(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(mean scores by text and language, words, share of words that are known or have a known n-gram of two or more characters)."""
@@ -172,20 +202,24 @@ class Scorer:
         doc = np.repeat(np.arange(len(offsets) - 1), np.diff(first))[alpha]
         starts, ends = starts[alpha], ends[alpha]
         code, seen = V.factorize(V.span_hashes(folded, starts, ends))
-        put = np.searchsorted(self.hashes, seen)
-        put[put == self.hashes.size] = 0
-        known = self.hashes[put] == seen if self.hashes.size else np.zeros(seen.size, bool)
-        table = np.zeros((seen.size, k + 1))
-        if known.any():
-            table[known] = self.scores[put[known]]
-        new = np.flatnonzero(~known)
+        table, left = np.zeros((seen.size, k + 1)), np.ones(seen.size, bool)
+        for keys, values in ((self.model.words, self.model.word_logp), (self.hashes, self.scores)):
+            if keys.size:
+                put = np.searchsorted(keys, seen)
+                put[put == keys.size] = 0
+                hit = left & (keys[put] == seen)
+                table[hit, : values.shape[1]] = values[put[hit]]
+                if keys is self.model.words:
+                    table[hit, k] = 1
+                left &= ~hit
+        new = np.flatnonzero(left)
         if new.size and k:
             lead = np.full(seen.size, -1)
             lead[code[::-1]] = np.arange(code.size)[::-1]
             data, at = folded.tobytes(), lead[new]
-            logp, strong = self.model.score_unknown([data[x:y].decode("utf-8", "replace") for x, y in zip(starts[at].tolist(), ends[at].tolist())])
+            logp, strong = self.model.score_unknown([data[x:y] for x, y in zip(starts[at].tolist(), ends[at].tolist())])
             table[new] = np.concatenate([logp, strong[:, None]], 1)
-            if self.hashes.size + new.size < CACHE_WORDS + self.model.words.size:
+            if self.hashes.size + new.size < CACHE_WORDS:
                 o = new[np.argsort(seen[new])]
                 where = np.searchsorted(self.hashes, seen[o])
                 self.hashes = np.insert(self.hashes, where, seen[o])
@@ -242,7 +276,7 @@ def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
 def language_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """Train on the labelled rows and give one row a document: its predicted language, score, margin, words and known share."""
     model = train(docs, TRAIN_DOCS, id_col, text_col, lang_col)
-    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
+    rows = docs.select(id_of(docs, id_col).alias("doc_id"), F.col(text_col).alias("text"))
     return identify(rows, model).select("row.doc_id", *(x.split()[0] for x in FACTS.split(", ")))
 
 
