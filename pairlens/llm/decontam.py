@@ -1,14 +1,16 @@
 """Benchmark decontamination with a generalised suffix automaton over words.
 
-The test items' words, normalised as in vectext, make one automaton. Training words are streamed through it; at each word it holds the length of the longest
+The test items' words, normalised as in vectext, make one automaton. All training words are streamed through it; at each word it holds the length of the longest
 passage of any item that ends there. Passages of MATCH_WORDS words or more are removed (from the first to the last character
-of the passage); a document of which more than COVERAGE of its words are removed is dropped as a whole. Items of fewer than MATCH_WORDS words can't be matched.
+of the passage); a document of which more than COVERAGE of its words are removed is dropped as a whole. longest_match is the longest passage of any length.
 
-Where no MATCH_WORDS-gram of the items occurs, no longer match can be: a bit table of their hashes tells the stretches that the
-automaton has to run over, and it starts each of them in its first state, which changes no length of MATCH_WORDS or more.
+The automaton is in its first state wherever a word is in no item, and holds 1 where a word is in an item but not after the word before it: a sorted table of the items' words and word pairs tells these
+places for a whole chunk at once, and the automaton steps through the others word by word. No length is changed by that.
 
-Null texts stay null with no words; empty and wordless texts are kept as they are; rows are independent, repeated ones too. An empty
-benchmark leaves all documents as they are. Benchmarks of more than AUTOMATON_WORDS words are split by item into several automata.
+Benchmarks of more than AUTOMATON_WORDS words are split by item into several automata, none of them larger than that in the mean; each is built and broadcast on its own, and documents pass one after the other, carrying what was found.
+
+Null texts stay null with no words; empty and wordless texts are kept as they are; very long texts are streamed whole; rows are independent, repeated ones too. An empty
+benchmark leaves all documents as they are; an empty table gives an empty result. Ids may be of any type. decontaminate adds no column, whatever the names of the input's.
 """
 
 from __future__ import annotations
@@ -22,10 +24,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import vectext as V
-from .shared import lean, packed
+from .shared import id_of, lean, materialise, packed
 
 MATCH_WORDS, COVERAGE = 8, 0.5
-AUTOMATON_WORDS = 2_000_000
+AUTOMATON_WORDS = 200_000
 FACTS = [("n_words", "BIGINT"), ("longest_match", "BIGINT"), ("n_removed", "BIGINT"), ("action", "STRING"), ("clean_text", "STRING")]
 
 
@@ -89,56 +91,76 @@ class SuffixAutomaton:
 
 
 class Matcher:
-    """The automata and the bit table of the items' n-grams."""
+    """One automaton with the sorted table of its word pairs."""
 
     def __init__(self, items: list[str], match_words: int = MATCH_WORDS):
-        col = pa.array(sorted({x for x in items if x}), pa.string())
-        raw, offsets = V.buffers(col)
+        raw, offsets = V.buffers(pa.array(sorted({x for x in items if x}), pa.string()))
         folded = V.fold(raw)
         starts, ends, first = V.words(folded, offsets)
         h = V.span_hashes(folded, starts, ends)
-        grams, doc, _ = V.ngrams(h, first, match_words)
-        long = np.diff(first)[doc] >= match_words if doc.size else np.zeros(0, bool)
-        grams = np.unique(grams[long])
         self.match_words = match_words
-        bits = max(16, int(grams.size * 64).bit_length())
-        self.shift = V.U(64 - bits)
-        self.table = np.zeros(1 << bits, bool)
-        self.table[(grams >> self.shift).astype(np.int64)] = True
-        self.automata, used = [SuffixAutomaton()], 0
+        self.vocabulary, symbol = np.unique(h, return_inverse=True)
+        last = np.zeros(h.size, bool)
+        last[first[1:][np.diff(first) > 0] - 1] = True
+        inner = np.flatnonzero(~last)
+        self.pairs = np.unique(symbol[inner] << 32 | symbol[np.minimum(inner + 1, max(h.size - 1, 0))]) if inner.size else np.zeros(0, np.int64)
+        self.automaton = SuffixAutomaton()
         for a, b in zip(first[:-1].tolist(), first[1:].tolist()):
-            if used + b - a > AUTOMATON_WORDS and used:
-                self.automata.append(SuffixAutomaton())
-                used = 0
-            if b - a >= match_words:
-                self.automata[-1].add(h[a:b].tolist())
-                used += b - a
+            self.automaton.add(symbol[a:b].tolist())
 
     def match(self, h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(removed words, longest match of each text)."""
-        m = self.match_words
-        removed, longest = np.zeros(h.size, bool), np.zeros(len(first) - 1, np.int64)
-        if h.size < m:
-            return removed, longest
-        grams, doc, at = V.ngrams(h, first, m)
-        hit = self.table[(grams >> self.shift).astype(np.int64)]
-        at, doc = at[hit], doc[hit]
-        if not at.size:
-            return removed, longest
-        # runs of hits at adjacent words of one text
-        new = np.concatenate([[True], (np.diff(at) != 1) | (np.diff(doc) != 0)])
-        head = np.flatnonzero(new)
-        for a, b in zip(head, np.append(head[1:], at.size)):
-            d, s, e = doc[a], at[a], min(at[b - 1] + m, first[doc[a] + 1])
-            symbols = h[s:e].tolist()
-            n = np.max([x.lengths(symbols) for x in self.automata], axis=0)
-            for k in np.flatnonzero(n >= m).tolist():
-                removed[s + k + 1 - n[k] : s + k + 1] = True
-            longest[d] = max(longest[d], n.max() if n.max() >= m else 0)
+        m, removed = self.match_words, np.zeros(h.size, bool)
+        length = np.zeros(h.size, np.int64)
+        if h.size and self.vocabulary.size:
+            symbol = np.searchsorted(self.vocabulary, h)
+            symbol[symbol == self.vocabulary.size] = 0
+            length[self.vocabulary[symbol] == h] = 1
+            link = np.zeros(h.size, bool)  # the word goes on from the one before
+            if self.pairs.size and h.size > 1:
+                pair = symbol[:-1] << 32 | symbol[1:]
+                at = np.searchsorted(self.pairs, pair)
+                at[at == self.pairs.size] = 0
+                link[1:] = (self.pairs[at] == pair) & (length[:-1] > 0) & (length[1:] > 0)
+                link[first[:-1][first[:-1] < h.size]] = False
+            length[link] = 2
+            # stretches of more than one link are walked; of one link, two words are all that can match
+            edge = np.diff(np.concatenate([[0], link.view(np.int8), [0]]))
+            begin, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+            for a, b in zip(begin[end - begin > 1].tolist(), end[end - begin > 1].tolist()):
+                length[a - 1 : b] = self.automaton.lengths(symbol[a - 1 : b].tolist())
+            for k in np.flatnonzero(length >= m).tolist():
+                removed[k + 1 - length[k] : k + 1] = True
+        longest = np.zeros(len(first) - 1, np.int64)
+        some = np.flatnonzero(np.diff(first))
+        if some.size:
+            longest[some] = np.maximum.reduceat(length, first[some])
         return removed, longest
 
 
+def _find(matcher, text_col: str):
+    """(row, removed, longest): adds what one automaton finds to what earlier ones found; removed is a bit a word."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: Matcher = matcher.value
+        for batch in batches:
+            for a, b, raw, offsets in V.chunks(batch.column(0).field(text_col)):
+                folded = V.fold(raw)
+                starts, ends, first = V.words(folded, offsets)
+                removed, longest = found.match(V.span_hashes(folded, starts, ends), first)
+                if batch.num_columns > 1:
+                    longest = np.maximum(longest, batch.column(2).slice(a, b - a).to_numpy())
+                    before = [np.unpackbits(np.frombuffer(x, np.uint8), count=n) for x, n in zip(batch.column(1).slice(a, b - a).to_pylist(), np.diff(first).tolist())]
+                    removed = removed | np.concatenate([*before, np.zeros(0, np.uint8)]).astype(bool)
+                bits = [np.packbits(removed[x:y]).tobytes() for x, y in zip(first[:-1].tolist(), first[1:].tolist())]
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(bits, pa.binary()), pa.array(longest)], ["row", "removed", "longest"])
+
+    return run
+
+
 def _clean(matcher, coverage: float, text_col: str = "text"):
+    """The last automaton's pass: cut, and decide."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: Matcher = matcher.value
         for batch in batches:
@@ -147,6 +169,10 @@ def _clean(matcher, coverage: float, text_col: str = "text"):
                 folded = V.fold(raw)
                 starts, ends, first = V.words(folded, offsets)
                 removed, longest = found.match(V.span_hashes(folded, starts, ends), first)
+                if batch.num_columns > 1:
+                    longest = np.maximum(longest, part.column(2).to_numpy())
+                    before = [np.unpackbits(np.frombuffer(x, np.uint8), count=n) for x, n in zip(part.column(1).to_pylist(), np.diff(first).tolist())]
+                    removed = removed | np.concatenate([*before, np.zeros(0, np.uint8)]).astype(bool)
                 total = np.concatenate([[0], np.cumsum(removed)])
                 n, gone = np.diff(first), total[first[1:]] - total[first[:-1]]
                 drop = gone > coverage * n
@@ -174,18 +200,31 @@ def _clean(matcher, coverage: float, text_col: str = "text"):
     return run
 
 
+def _parts(benchmark: DataFrame, item_col: str) -> tuple[DataFrame, int]:
+    """((item, part) of the distinct items, number of parts): by the words that they hold in all."""
+    items = benchmark.select(F.col(f"`{item_col}`").cast("string").alias("item")).filter("item IS NOT NULL").distinct()
+    words = items.agg(F.sum(F.regexp_count("item", F.lit(r"\S+")))).first()[0] or 0
+    n = max(1, -(-words // AUTOMATON_WORDS))
+    return items.withColumn("part", F.pmod(F.xxhash64("item"), F.lit(n)).cast("int")), n
+
+
 def _matched(docs: DataFrame, benchmark: DataFrame, match_words: int, coverage: float, text_col: str, item_col: str) -> DataFrame:
-    """(row, FACTS), row being a struct of all columns of documents."""
-    items = [r[0] for r in benchmark.select(F.col(item_col).cast("string")).filter(F.col(item_col).isNotNull()).distinct().toLocalIterator()]
-    matcher = docs.sparkSession.sparkContext.broadcast(Matcher(items, match_words))
+    """(row, FACTS), row being a struct of all columns of documents. A map without shuffle for each part of the benchmark; only one part is on the driver, and in a worker, at a time."""
+    items, n = _parts(benchmark, item_col)
     rows = packed(docs)
-    schema = T.StructType([rows.schema["row"], *T._parse_datatype_string(", ".join(f"{k} {t}" for k, t in FACTS)).fields])
-    return rows.mapInArrow(lean(_clean(matcher, coverage, text_col)), schema)
+    row = rows.schema["row"]
+    for k in range(n):
+        some = [r.item for r in items.filter(F.col("part") == k).select("item").toLocalIterator()]
+        shared = docs.sparkSession.sparkContext.broadcast(Matcher(some, match_words))
+        if k < n - 1:
+            rows = materialise(rows.mapInArrow(lean(_find(shared, text_col)), T.StructType([row, T.StructField("removed", T.BinaryType()), T.StructField("longest", T.LongType())])))
+    schema = T.StructType([row, *T._parse_datatype_string(", ".join(f"{k} {t}" for k, t in FACTS)).fields])
+    return rows.mapInArrow(lean(_clean(shared, coverage, text_col)), schema)
 
 
 def decontamination_report(docs: DataFrame, benchmark: DataFrame, match_words: int = MATCH_WORDS, coverage: float = COVERAGE, id_col: str = "doc_id", text_col: str = "text", item_col: str = "text") -> DataFrame:
     """One row a document: words, longest match, removed words, action (keep, trim, drop) and the text that is left (null if dropped)."""
-    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
+    rows = docs.select(id_of(docs, id_col).alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     return _matched(rows, benchmark, match_words, coverage, "text", item_col).select("row.doc_id", *(k for k, _ in FACTS))
 
 
@@ -204,8 +243,12 @@ bg AS (SELECT item, i AS bp, array_to_string(ws[i : i + {MATCH_WORDS - 1}], ' ')
 d AS (SELECT doc_id, text, regexp_extract_all(lower(text), '{V.WORD_RE}') AS ws FROM documents),
 dg AS (SELECT doc_id, i AS dp, array_to_string(ws[i : i + {MATCH_WORDS - 1}], ' ') AS gram FROM d, LATERAL unnest(generate_series(1, len(ws) - {MATCH_WORDS - 1})) AS u(i)),
 hit AS (SELECT DISTINCT doc_id, dp, item, dp - bp AS diag FROM dg JOIN bg USING (gram)),
-run AS (SELECT doc_id, count(*) + {MATCH_WORDS - 1} AS len FROM (SELECT *, dp - row_number() OVER (PARTITION BY doc_id, item, diag ORDER BY dp) AS island FROM hit) GROUP BY doc_id, item, diag, island),
-longest AS (SELECT doc_id, max(len) AS longest_match FROM run GROUP BY 1),
+b2 AS (SELECT item, i AS bp, ws[i] AS u, ws[i + 1] AS v FROM b, LATERAL unnest(generate_series(1, len(ws) - 1)) AS t(i)),
+d2 AS (SELECT doc_id, i AS dp, ws[i] AS u, ws[i + 1] AS v FROM d, LATERAL unnest(generate_series(1, len(ws) - 1)) AS t(i)),
+pair AS (SELECT DISTINCT doc_id, dp, item, dp - bp AS diag FROM d2 JOIN b2 USING (u, v)),
+run AS (SELECT doc_id, count(*) + 1 AS len FROM (SELECT *, dp - row_number() OVER (PARTITION BY doc_id, item, diag ORDER BY dp) AS island FROM pair) GROUP BY doc_id, item, diag, island),
+one AS (SELECT doc_id, 1 AS len FROM (SELECT doc_id, unnest(ws) AS word FROM d) SEMI JOIN (SELECT unnest(ws) AS word FROM b) USING (word)),
+longest AS (SELECT doc_id, max(len) AS longest_match FROM (SELECT * FROM run UNION ALL SELECT * FROM one) GROUP BY 1),
 gone AS (SELECT DISTINCT doc_id, dp + j AS w FROM hit, LATERAL unnest(generate_series(0, {MATCH_WORDS - 1})) AS u(j)),
 n AS (SELECT doc_id, count(*) AS n_removed FROM gone GROUP BY 1),
 piece AS (SELECT doc_id, regexp_extract_all(text, '[0-9A-Za-z\x{{80}}-\x{{10FFFF}}]+|[^0-9A-Za-z\x{{80}}-\x{{10FFFF}}]+') AS ps, regexp_matches(text, '^[0-9A-Za-z\x{{80}}-\x{{10FFFF}}]') AS at_word FROM documents JOIN n USING (doc_id)),
