@@ -1,14 +1,14 @@
 """Licence scan by a positional index of rare words.
 
-Templates are word sequences with mandatory key phrases (runs of their words). Document frequencies of all template words are
-counted over the whole corpus; of each key phrase the ANCHORS words of highest IDF are looked up in the files, each being posted with its
-(template, phrase, position). A look-up at file word p with posting position q votes for the phrase at start p - q; where all
-anchors of a phrase agree on a start, the phrase is verified word by word. A template is found if all its key phrases are, in
+Templates are word sequences (short notices, grants, and whole licence texts) with mandatory key phrases (runs of their words). Document frequencies of all template words are
+counted over the whole corpus, which gives every word its IDF; an index holds, for each word, its postings (phrase, position). In each file the licence words that it has are looked up from the one of the highest IDF
+downwards, until every phrase whose words are all in the file has had ANCHORS of its words looked up. A word at file place p with posting position q speaks for the phrase at start p - q;
+starts that all looked-up words of a phrase have in common are verified word by word. A template is found if all its key phrases are, in
 its order and at its distances, give or take SLACK words a phrase (0: exact); its score is the share of the template's words that stand at
 their places. Every occurrence counts.
 
-Null, empty and wordless texts have no licences; rows are independent: of rows that repeat an id, each gives its own results. Templates without a
-key phrase, or none at all, find nothing. Words are those of vectext, so case, spaces and punctuation don't matter.
+Null, empty and wordless texts have no licences; a very long text is one file like others; rows are independent: of rows that repeat an id, each gives its own results. Templates without a
+key phrase, or none at all, find nothing; an empty table gives an empty result. Words are those of vectext, so case, spaces and punctuation don't matter. Ids may be of any type; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,10 +24,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import vectext as V
-from .shared import lean
+from .shared import id_of, id_type, lean
 
 ANCHORS, SLACK = 2, 0
-SCHEMA = "doc_id BIGINT, license STRING, n_found BIGINT, first_word BIGINT, last_word BIGINT, score DOUBLE"
+SCHEMA = "doc_id {id}, license STRING, n_found BIGINT, first_word BIGINT, last_word BIGINT, score DOUBLE"
 
 
 @dataclass(frozen=True)
@@ -87,6 +87,53 @@ TEMPLATES = (
         "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted",
     ),
     _t("proprietary", "All rights reserved."),
+    # whole texts
+    _t(
+        "mit",
+        "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction, including without limitation the rights "
+        "to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: "
+        "The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. "
+        "THE SOFTWARE IS PROVIDED AS IS, WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. "
+        "IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.",
+        "permission is hereby granted free of charge",
+        "shall be included in all copies or substantial portions of the software",
+        "authors or copyright holders be liable for any claim",
+    ),
+    _t(
+        "isc",
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. "
+        "THE SOFTWARE IS PROVIDED AS IS AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, "
+        "INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.",
+        "distribute this software for any purpose with or without fee is hereby granted",
+        "the author disclaims all warranties with regard to this software",
+    ),
+    _t(
+        "bsd-3-clause",
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: "
+        "1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. "
+        "2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. "
+        "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+        "redistributions of source code must retain the above copyright notice",
+        "redistributions in binary form must reproduce the above copyright notice",
+        "contributors may be used to endorse or promote products derived from this software",
+    ),
+    _t(
+        "unlicense",
+        "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, "
+        "commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of this software dedicate any and all copyright interest in the software to the public domain.",
+        "free and unencumbered software released into the public domain",
+        "dedicate any and all copyright interest in the software to the public domain",
+    ),
+    _t(
+        "zlib",
+        "This software is provided as-is, without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. "
+        "Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: "
+        "1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. "
+        "2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution.",
+        "the origin of this software must not be misrepresented",
+        "altered source versions must be plainly marked as such",
+        "this notice may not be removed or altered from any source distribution",
+    ),
 )
 
 
@@ -97,11 +144,11 @@ def _hash(words: list[str]) -> np.ndarray:
 
 
 class RareWordIndex:
-    """Postings of the rarest words of each template's key phrases."""
+    """Templates, their key phrases, and the postings of all words of the phrases; words are numbered by falling IDF."""
 
     def __init__(self, templates: tuple[Template, ...], df: dict[str, int], n_docs: int, anchors: int = ANCHORS):
-        self.names, self.words, self.phrases = [], [], []
-        postings = defaultdict(list)
+        self.names, self.words, self.runs, self.anchors = [], [], [], anchors
+        phrases: list[tuple[int, int, list[str]]] = []
         for t in templates:
             text = V.python_words(t.text)
             runs, at = [], 0
@@ -116,17 +163,26 @@ class RareWordIndex:
             k = len(self.names)
             self.names.append(t.name)
             self.words.append(_hash(text))
-            self.phrases.append(runs)
-            idf = lambda w: math.log((n_docs + 1) / (df.get(w, 0) + 1))
-            for r, (start, size) in enumerate(runs):
-                best = sorted(range(size), key=lambda i: (-idf(text[start + i]), i))[:anchors]
-                for i in best:
-                    postings[text[start + i]].append((k, r, i, len(best)))
-        vocabulary = sorted(postings)
-        h = _hash(vocabulary) if vocabulary else np.zeros(0, np.uint64)
-        order = np.argsort(h)
-        self.hashes = h[order]
-        self.postings = [postings[vocabulary[i]] for i in order]
+            self.runs.append(runs)
+            phrases += [(k, r, text[a : a + n]) for r, (a, n) in enumerate(runs)]
+        idf = lambda w: math.log((n_docs + 1) / (df.get(w, 0) + 1))
+        order = sorted({w for _, _, ws in phrases for w in ws}, key=lambda w: (-idf(w), w))
+        number = {w: i for i, w in enumerate(order)}
+        h = _hash(order) if order else np.zeros(0, np.uint64)
+        self.by_hash = np.argsort(h)
+        self.hashes = h[self.by_hash]
+        self.phrases = [(k, r, _hash(ws)) for k, r, ws in phrases]
+        self.postings: list[dict[int, list[int]]] = [defaultdict(list) for _ in order]
+        for x, (_, _, ws) in enumerate(phrases):
+            for q, w in enumerate(ws):
+                self.postings[number[w]][x].append(q)
+        self.needs = np.array([len(set(ws)) for _, _, ws in phrases], np.int64)
+        self.rarest = np.zeros(len(order), bool)
+        self.rarest[[min(number[w] for w in ws) for _, _, ws in phrases]] = True
+        pairs = sorted((i, x) for i, p in enumerate(self.postings) for x in p)
+        self.post_word = np.array([i for i, _ in pairs], np.int64)
+        self.post_phrase = np.array([x for _, x in pairs], np.int64)
+        self.post_at = np.searchsorted(self.post_word, np.arange(len(order) + 1))
 
     def search(self, h: np.ndarray, first: np.ndarray) -> Iterator[tuple[int, str, int, int, float]]:
         """(text number, licence, first word, last word, score) of every occurrence in hashed words of texts."""
@@ -135,25 +191,50 @@ class RareWordIndex:
         at = np.searchsorted(self.hashes, h)
         at[at == self.hashes.size] = 0
         hits = np.flatnonzero(self.hashes[at] == h)
-        doc = np.searchsorted(first, hits, "right") - 1
-        votes: dict[tuple[int, int, int, int], int] = defaultdict(int)
-        need = {}
-        for p, d, w in zip(hits.tolist(), doc.tolist(), at[hits].tolist()):
-            for k, r, q, n in self.postings[w]:
-                start = p - q
-                if start >= first[d]:
-                    votes[d, k, r, start] += 1
-                    need[k, r] = n
-        starts = defaultdict(list)
-        for (d, k, r, start), n in votes.items():
-            a, size = self.phrases[k][r]
-            if n == need[k, r] and start + size <= first[d + 1] and np.array_equal(h[start : start + size], self.words[k][a : a + size]):
-                starts[d, k, r].append(start)
+        doc, word = np.searchsorted(first, hits, "right") - 1, self.by_hash[at[hits]]
+        # files without the rarest word of any phrase are out
+        may = np.zeros(len(first) - 1, bool)
+        may[doc[self.rarest[word]]] = True
+        hits, doc, word = hits[may[doc]], doc[may[doc]], word[may[doc]]
+        if not hits.size:
+            return
+        n_words, n_phrases = len(self.postings), len(self.phrases)
+        has = np.unique(doc * n_words + word)
+        size = np.diff(self.post_at)[has % n_words]
+        phrase = self.post_phrase[np.repeat(self.post_at[has % n_words] - np.cumsum(size) + size, size) + np.arange(int(size.sum()))]
+        cell, count = np.unique(np.repeat(has // n_words, size) * n_phrases + phrase, return_counts=True)
+        whole = cell[count == self.needs[cell % n_phrases]]  # phrases whose words are all in the file
+        starts: dict[tuple[int, int, int], list[int]] = {}
+        for d in np.unique(whole // n_phrases).tolist():
+            mine = set((whole[whole // n_phrases == d] % n_phrases).tolist())
+            a, b = np.searchsorted(doc, [d, d + 1])
+            places, ids = hits[a:b], word[a:b]
+            common: dict[int, set[int]] = {}
+            looked: dict[int, int] = defaultdict(int)
+            todo = set(mine)
+            for w in np.unique(ids).tolist():  # from the highest IDF downwards
+                if not todo:
+                    break
+                at_w = None
+                for x, offsets in self.postings[w].items():
+                    if x in todo:
+                        at_w = places[ids == w].tolist() if at_w is None else at_w
+                        begin = {p - q for p in at_w for q in offsets}
+                        common[x] = begin if x not in common else common[x] & begin
+                        looked[x] += 1
+                        if looked[x] == min(self.anchors, int(self.needs[x])) or not common[x]:
+                            todo.discard(x)
+            low, high = int(first[d]), int(first[d + 1])
+            for x in sorted(mine):
+                k, r, ws = self.phrases[x]
+                good = [s for s in sorted(common.get(x, ())) if low <= s and s + ws.size <= high and np.array_equal(h[s : s + ws.size], ws)]
+                if good:
+                    starts[d, k, r] = good
         for (d, k, r), found in sorted(starts.items()):
             if r:
                 continue
-            runs = self.phrases[k]
-            for s in sorted(found):
+            runs = self.runs[k]
+            for s in found:
                 last, ok = s, True
                 for j in range(1, len(runs)):
                     want = last + runs[j][0] - runs[j - 1][0]
@@ -227,7 +308,7 @@ def scan(docs: DataFrame, templates: tuple[Template, ...] = TEMPLATES, anchors:
                     [x.split()[0] for x in SCHEMA.split(", ")],
                 )
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(run), SCHEMA)
+    return docs.select(id_of(docs, id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(run), SCHEMA.format(id=id_type(docs, id_col)))
 
 
 def sql(templates: tuple[Template, ...] = TEMPLATES) -> str:
