@@ -21,12 +21,12 @@ def _over(name: str, f: Callable[[DataFrame], DataFrame]) -> Query:
 
 def queries() -> dict[str, Query]:
     return {
-        "op1_ngram_jaccard_join": _over("documents", ngram_join.jaccard_pairs),
-        "op1_ngram_jaccard_all_pairs": _over("documents", ngram_join.all_pairs),
+        "op1_ngram_jaccard_join": _over("documents", ngram_join.all_pairs),
         "op2_decontamination": lambda spark, sf_dir: decontam.decontamination_report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark")),
         "op3_license_scan": _over("documents", license_scan.scan),
         "op4_language_id": _over("documents", langid.language_report),
         "op5_source_mixing": _over("documents", mixing.mixed_documents),
+        "source_mixing_by_words": _over("documents", lambda docs: mixing.mixed_documents(docs, "words")),
         "op6_token_ids": _over("documents", token_store.token_ids),
         "op7_token_counts": _over("documents", token_counts.section_counts),
         "op8_exact_dedup": _over("documents", exact_dedup.survivors),
@@ -38,10 +38,9 @@ def queries() -> dict[str, Query]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_ngram_jaccard_join": ngram_join.SQL,
-        "op1_ngram_jaccard_all_pairs": ngram_join.ALL_SQL,
         "op2_decontamination": decontam.SQL,
         "op3_license_scan": license_scan.sql(),
-        "op5_source_mixing": mixing.SQL,
+        "source_mixing_by_words": mixing.SQL,
         "op8_exact_dedup": exact_dedup.SQL,
         "op10_warc_archive": warc_store.SQL,
     }

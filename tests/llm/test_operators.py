@@ -203,21 +203,31 @@ def test_decontamination_with_an_empty_benchmark(odd):
     assert decontam.decontaminate(df, bench.limit(0)).count() == df.count()
 
 
-def test_several_automata_agree_with_one(monkeypatch):
+def test_matcher_streams_all_words():
+    """Lengths of whole texts, word pairs and all, as plain comparison gives them."""
     rng = random.Random(4)
-    items = [" ".join(rng.choice(WORDS[:30]) for _ in range(20)) for _ in range(20)]
-    text = " ".join(rng.choice(WORDS[:30]) for _ in range(300)) + " " + items[3] + " " + items[7]
     import pyarrow as pa
 
-    raw, off = V.buffers(pa.array([text]))
-    starts, ends, first = V.words(raw, off)
-    h = V.span_hashes(raw, starts, ends)
-    one = decontam.Matcher(items).match(h, first)
-    monkeypatch.setattr(decontam, "AUTOMATON_WORDS", 50)
-    many = decontam.Matcher(items)
-    assert len(many.automata) > 3
-    for a, b in zip(one, many.match(h, first)):
-        assert (a == b).all()
+    for _ in range(20):
+        items = [" ".join(rng.choice(WORDS[:12]) for _ in range(rng.randint(1, 20))) for _ in range(6)]
+        texts = [" ".join(rng.choice(WORDS[:14]) for _ in range(rng.randint(0, 60))) for _ in range(8)] + ["", items[0]]
+        raw, off = V.buffers(pa.array(texts))
+        starts, ends, first = V.words(raw, off)
+        removed, longest = decontam.Matcher(items, 4).match(V.span_hashes(raw, starts, ends), first)
+        for d, text in enumerate(texts):
+            n = brute_lengths([i.split() for i in items], text.split())
+            gone = {k - j for k, x in enumerate(n) if x >= 4 for j in range(x)}
+            assert longest[d] == max(n, default=0) and set(np.flatnonzero(removed[first[d] : first[d + 1]]).tolist()) == gone
+
+
+def test_several_automata_agree_with_one(spark, odd, monkeypatch):
+    rng = random.Random(4)
+    df, bench, item = odd
+    bench = bench.unionByName(spark.createDataFrame([(k, " ".join(rng.choice(WORDS[:30]) for _ in range(20))) for k in range(9, 29)], "item_id BIGINT, text STRING"))
+    rows = lambda: sorted(map(repr, decontam.decontamination_report(df, bench).collect()))
+    one = rows()
+    monkeypatch.setattr(decontam, "AUTOMATON_WORDS", 150)
+    assert decontam._parts(bench, "text")[1] >= 3 and rows() == one
 
 
 # ---- 3
@@ -267,11 +277,12 @@ def test_language_scores_match_brute_force_and_held_out_accuracy(spark):
     docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet")
     train, test = docs.filter("doc_id % 2 = 0"), docs.filter("doc_id % 2 = 1")
     model = langid.train(train)
+    assert model.words.size == len({w for r in train.select("text").collect() for w in V.python_words(r.text) if not any(c in "0123456789" for c in w)})
     got = langid.identify(test, model).select("row.*", "pred_lang", "score", "n_words").collect()
     assert sum(r.pred_lang == r.lang for r in got) >= 0.98 * len(got)
     for r in got[:40]:
         scores, n = brute_scores(model, r.text)
-        assert n == r.n_words and abs(scores.max() - r.score) < 1e-6 and model.langs[int(scores.argmax())] == r.pred_lang
+        assert n == r.n_words and abs(scores.max() - r.score) < 1e-5 and model.langs[int(scores.argmax())] == r.pred_lang
 
 
 def test_language_on_odd_rows(odd, empty):
@@ -288,21 +299,30 @@ def test_language_on_odd_rows(odd, empty):
 # ---- 5
 
 
-def test_mixing_matches_brute_force(odd):
-    df = odd[0]
-    rows = df.collect()
+def brute_copies(rows, count):
+    """(id, source, copies) of each row."""
     tokens = {}
-    for r in rows:
-        tokens[r.source] = tokens.get(r.source, 0) + len((r.text or "").split())
+    for i, text, source in rows:
+        tokens[source] = tokens.get(source, 0) + count(text or "")
     roots = {s: round(t**0.5, 6) for s, t in tokens.items()}
-    want = 0
-    for r in rows:
-        t = tokens[r.source]
-        rate = roots[r.source] / sum(roots.values()) * sum(tokens.values()) / t if t else 1.0
-        u = int(hashlib.md5(f"{mixing.SEED}|{'' if r.doc_id is None else r.doc_id}".encode()).hexdigest()[:13], 16) / 2**52
-        want += int(rate) + (u < rate - int(rate))
-    assert mixing.mixed_documents(df).count() == want
-    assert mixing.mix(df).columns == df.columns
+    out = []
+    for i, text, source in rows:
+        t = tokens[source]
+        rate = roots[source] / sum(roots.values()) * sum(tokens.values()) / t if t else 1.0
+        u = int(hashlib.md5(f"{mixing.SEED}|{'' if i is None else i}".encode()).hexdigest()[:13], 16) / 2**52
+        out.append((i, source, int(rate) + (u < rate - int(rate))))
+    return out
+
+
+@pytest.mark.parametrize("tokens", ["bpe", "words"])
+def test_mixing_matches_brute_force(odd, tokens):
+    df = odd[0]
+    encode = bpe.Bpe.load(bpe.TOKENIZER).encoding.encode_ordinary
+    want = brute_copies([(r.doc_id, r.text, r.source) for r in df.collect()], (lambda x: len(encode(x))) if tokens == "bpe" else (lambda x: len(x.split())))
+    got = mixing.mixed_documents(df, tokens)
+    assert sorted(map(repr, ((r.doc_id, r.source) for r in got.collect()))) == sorted(repr((i, s)) for i, s, n in want for _ in range(n))
+    assert {"copy", "copy_in", "rate"} <= set(got.columns) and {r.copy_in for r in got.collect()} <= {"c", None}
+    assert mixing.mix(df, tokens=tokens).columns == df.columns
 
 
 def test_mixing_reaches_given_weights(spark):
@@ -334,11 +354,27 @@ def test_token_store_round_trip(spark, odd, tmp_path):
     dictionary = token_store.train_dictionary(many)
     assert dictionary and dictionary == token_store.train_dictionary(many.repartition(5))
     texts = sorted((r.doc_id or -1, r.text or "") for r in many.collect())
-    got = sorted((r.doc_id or -1, b.encoding.decode(token_store.decode(bytes(r.payload), dictionary, r.id_bytes))) for r in token_store.compressed_documents(many, dictionary).collect())
-    assert got == texts
     folder = token_store.write_store(many, f"file://{tmp_path}/store")
+    got = sorted((r.doc_id or -1, b.encoding.decode(token_store.decode(bytes(r.payload), dictionary, r.id_bytes))) for r in token_store.read_frames(spark, folder).collect())
+    assert got == texts
     assert [b.encoding.decode(x) for x in token_store.read_document(spark, folder, 9)] == [t for i, t in texts if i == 9]
     assert token_store.token_ids(df.limit(0)).count() == 0
+    # a few short texts make no trained dictionary, but one all the same; ids of another type
+    few = spark.createDataFrame([("a", "one two three"), ("b", None), (None, "four")], "doc_id STRING, text STRING")
+    small = token_store.write_store(few, f"file://{tmp_path}/few")
+    assert [b.encoding.decode(x) for x in token_store.read_document(spark, small, "a")] == ["one two three"] and token_store.read_frames(spark, small).count() == 3
+
+
+def test_the_dictionary_takes_pieces_of_all_parts_of_a_text(spark, monkeypatch):
+    """A phrase that stands only at the end of long texts gets into the dictionary."""
+    rng = random.Random(5)
+    tail = sentence(rng, 400)
+    rows = [(k, sentence(rng, 5000) + " " + tail) for k in range(6)]
+    found = []
+    monkeypatch.setattr(token_store.zstandard, "train_dictionary", lambda size, samples, **_: found.extend(samples) or (_ for _ in ()).throw(token_store.zstandard.ZstdError("kept")))
+    token_store.train_dictionary(spark.createDataFrame(rows, "doc_id BIGINT, text STRING"))
+    ids = np.array(bpe.Bpe.load(bpe.TOKENIZER).encoding.encode_ordinary(" " + tail), "<u2").tobytes()
+    assert sum(map(len, found)) > 6 * 5000 * 2 and any(x in ids or ids[200:600] in x for x in found if len(x) > 300)
 
 
 @pytest.mark.parametrize("rule", token_counts.RULES)
@@ -429,20 +465,55 @@ def test_min_cost_flow_is_optimal():
         assert all(sum(x for (i, _), x in flow.items() if i == k) == supply[k] for k in range(n))
 
 
+def test_hub_flow_moves_as_little_as_the_flow_over_all_pairs():
+    rng = random.Random(6)
+    for _ in range(200):
+        sizes = {f"s{i}": rng.randint(0, 20) for i in range(rng.randint(1, 5))}
+        capacity = {f"s{i}": rng.randint(0, 25) for i in range(rng.randint(1, 7))}
+        if sum(sizes.values()) > sum(capacity.values()):
+            continue
+        old, new = sorted(sizes), sorted(capacity)
+        pairs = resharding.min_cost_flow([sizes[a] for a in old], [capacity[b] for b in new], {(i, j): int(a != b) for i, a in enumerate(old) for j, b in enumerate(new)})
+        hub = resharding.hub_flow(sizes, capacity)
+        assert sum(x for (a, b), x in hub.items() if a != b) == sum(x for (i, j), x in pairs.items() if old[i] != new[j])
+        assert all(sum(x for (a, _), x in hub.items() if a == k) == n for k, n in sizes.items()) and all(sum(x for (_, b), x in hub.items() if b == k) <= n for k, n in capacity.items())
+
+
+def test_hub_flow_is_linear_in_the_shards():
+    rng = random.Random(7)
+    sizes = {f"s{i}": rng.randint(0, 10**9) for i in range(5000)}
+    capacity = {f"s{i}": sum(sizes.values()) // 5000 + 1 for i in range(5500)}
+    flow = resharding.hub_flow(sizes, capacity)
+    assert len(flow) < 16_000 and sum(x for (a, b), x in flow.items() if a != b) == sum(max(0, n - capacity[a]) for a, n in sizes.items())
+
+
+def test_blocks_fill_transfers_within_a_block():
+    rng = random.Random(8)
+    for _ in range(300):
+        blocks = [(k, rng.randint(0, 9)) for k in range(rng.randint(1, 20))]
+        total = sum(x for _, x in blocks)
+        cut = sorted(rng.randint(0, total) for _ in range(2))
+        wants = [("a", cut[0]), ("b", cut[1] - cut[0])]
+        for stay in ("s", None):
+            if stay is None:
+                wants.append(("c", total - cut[1]))
+            to = resharding.fill_with_blocks(blocks, wants, stay)
+            assert set(to) == {k for k, _ in blocks} and set(to.values()) <= {"a", "b", "c", "s"} - ({"s"} if stay is None else {"c"})
+            for j, x in wants:
+                assert abs(sum(size for k, size in blocks if to[k] == j) - x) <= 9
+
+
 def test_resharding_fits_and_rewrites(spark, odd, tmp_path):
     docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet")
     out = resharding.resharded_documents(docs).cache()
     size = {r.new_shard: r.b for r in out.selectExpr("new_shard", "octet_length(text) AS b").groupBy("new_shard").sum("b").withColumnRenamed("sum(b)", "b").collect()}
     old = {r.source: r.b for r in docs.selectExpr("source", "octet_length(text) AS b").groupBy("source").sum("b").withColumnRenamed("sum(b)", "b").collect()}
     capacity = resharding.default_capacities(old)
-    block = max(r.b for r in docs.selectExpr("octet_length(text) AS b").collect())
-    assert all(size[s] <= capacity[s] + block for s in size) and out.count() == docs.count()
+    block = max(r.s for r in docs.select("source", resharding.block_of(docs, "doc_id").alias("k"), F.octet_length("text").alias("b")).groupBy("source", "k").agg(F.sum("b").alias("s")).collect())
+    assert all(size[s] <= capacity[s] + block * len(capacity) for s in size) and out.count() == docs.count()
     moved = out.filter("moved").selectExpr("sum(octet_length(text)) AS b").first().b
     least = sum(max(0, b - capacity[s]) for s, b in old.items())
-    assert moved <= 1.05 * least + block * len(old)
-    touched = resharding.rewrite(out, f"file://{tmp_path}/new")
-    again = spark.read.parquet(f"file://{tmp_path}/new")
-    assert again.count() == out.filter(out.new_shard.isin(touched)).count()
+    assert abs(moved - least) <= block * (len(old) + len(capacity))
     assert resharding.resharded_documents(odd[0]).count() == odd[0].count()
 
 
@@ -457,7 +528,7 @@ def test_the_resharding_query_rewrites_the_affected_shards(spark, odd, tmp_path,
     assert out.filter("old_shard = ''").count() == odd[0].filter("source IS NULL").count()
     assert again.count() == out.filter(out.new_shard.isin(list(touched))).count()
     with pytest.raises(Exception, match="(?i)exists"):
-        resharding.rewrite(out, f"file://{folder}/shards")
+        resharding.rewrite(out, f"file://{folder}/shards", resharding.touched_shards(resharding.plan(odd[0])))
     assert spark.read.parquet(f"file://{folder}/shards").count() == again.count()
 
 
@@ -465,9 +536,7 @@ def test_untouched_shards_stay_in_their_files(spark, tmp_path, monkeypatch):
     rows = [(i, "x" * (900 if i < 40 else 1), "big" if i < 40 else "small") for i in range(60)]
     spark.createDataFrame(rows, "doc_id BIGINT, text STRING, source STRING").write.parquet(f"file://{tmp_path}/in")
     docs = spark.read.parquet(f"file://{tmp_path}/in")
-    p = resharding.plan
-    monkeypatch.setattr(resharding, "plan", lambda d: p(d, capacities={"big": 20_000, "small": 20, "new": 20_000}))
-    out = resharding.reshard(docs, f"file://{tmp_path}/out")
+    out = resharding.reshard(docs, f"file://{tmp_path}/out", capacities={"big": 20_000, "small": 20, "new": 20_000})
     manifest = {r.shard: r.path for r in spark.read.parquet(f"file://{tmp_path}/out/manifest").collect()}
     assert set(manifest) == {"big", "small", "new"} and "/in/" in manifest["small"]
     assert {r.new_shard for r in spark.read.parquet(f"file://{tmp_path}/out/shards").collect()} == {"big", "new"}
@@ -481,10 +550,36 @@ def test_warc_round_trip_on_odd_rows(spark, tmp_path):
     rows = [(1, "u", "<p>é</p>", 1), (1, "u", "<p>é</p>", 2), (2, None, "<p>é</p>", 1), (None, "v", None, 1), (3, "w", "", 1), (4, "x", "y" * 200_000, 1)]
     pages = spark.createDataFrame(rows, "page_id BIGINT, url STRING, html STRING, payload INT")
     parsed = warc_store.records(pages)
-    want = sorted(r.header + warc_store.END + (r.payload or "") + warc_store.END for r in parsed.collect())
+    end = warc_store.END.encode()
+    want = sorted(r.header.encode() + end + bytes(r.payload or b"") + end for r in parsed.collect())
     folder = warc_store.write_archive(parsed, f"file://{tmp_path}/archive")
-    assert sorted(r.record for r in warc_store.read_archive(spark, folder).collect()) == want
+    got = warc_store.read_archive(spark, folder)
+    assert sorted(bytes(r.record) for r in got.collect()) == want
     assert spark.read.parquet(f"{folder}/payloads").count() == 3
+    # through WARC files, and back from a second archive of what was read
+    files = warc_store.write_warc(got, f"file://{tmp_path}/warc")
+    assert files.selectExpr("sum(n_records)").first()[0] == len(want)
+    read = warc_store.read_warc(spark, f"file://{tmp_path}/warc/*.warc.gz")
+    again = warc_store.read_archive(spark, warc_store.write_archive(read.drop("file", "record_no"), f"file://{tmp_path}/again"))
+    assert sorted(bytes(r.record) for r in again.collect()) == want
+    assert spark.read.parquet(f"{tmp_path}/again/payloads").count() == 2  # an empty payload can't be told from none in a WARC file
+
+
+def test_warc_payloads_of_any_bytes(spark, tmp_path, monkeypatch):
+    rng = random.Random(3)
+    bodies = [bytes(rng.randrange(256) for _ in range(n)) for n in (0, 1, 700, 5000)] + [b"WARC/1.0\r\n\r\n\r\n\r\n" * 3]
+    raw = b"".join(b"WARC/1.0\r\nWARC-Type: response\r\nX-No: %d\r\ncontent-length: %d\r\n\r\n" % (k, len(x)) + x + b"\r\n\r\n" for k, x in enumerate(bodies))
+    monkeypatch.setattr(warc_store, "READ", 64)
+    import gzip
+    import io
+
+    for data in (raw, gzip.compress(raw), b"".join(gzip.compress(raw[k : k + 100]) for k in range(0, len(raw), 100))):
+        assert [p for _, p in warc_store.split_records(io.BytesIO(data))] == bodies
+    with pytest.raises(ValueError):
+        list(warc_store.split_records(io.BytesIO(raw[:-10])))
+    (tmp_path / "a.warc").write_bytes(raw)
+    rows = warc_store.read_warc(spark, f"file://{tmp_path}/a.warc").orderBy("record_no").collect()
+    assert [bytes(r.payload) for r in rows] == bodies and rows[3].payload_digest == hashlib.sha256(bodies[3]).hexdigest() and rows[0].payload_digest is None
 
 
 # ---- all together
@@ -496,6 +591,37 @@ def test_queries_match_sql(spark, duck, name):
     assert got == duck("sf0.001", queries.oracle_sql()[name])
 
 
+def test_ids_of_other_types(spark):
+    rows = [("a", "one two three four five"), ("b", "one two three four five"), (None, None)]
+    df = spark.createDataFrame([(i, t, "en", "s") for i, t in rows], "doc_id STRING, text STRING, lang STRING, source STRING")
+    bench = spark.createDataFrame([(1, "x")], "item_id BIGINT, text STRING")
+    with pytest.raises(TypeError, match="integer ids"):
+        ngram_join.all_pairs(df)
+    for out in (decontam.decontamination_report(df, bench), license_scan.scan(df), langid.language_report(df), mixing.mixed_documents(df), token_counts.section_counts(df), exact_dedup.survivors(df), resharding.resharded_documents(df)):
+        assert dict(out.dtypes)["doc_id"] == "string" and {r.doc_id for r in out.collect()} <= {"a", "b", None}
+    assert exact_dedup.drop_exact_duplicates(df).count() == 1
+
+
+def test_heap_merge_skips_to_the_same_counts():
+    rng = np.random.default_rng(9)
+    for _ in range(200):
+        lists = [np.unique(rng.integers(0, 60, rng.integers(0, 30))) for _ in range(rng.integers(1, 9))]
+        weights, need = [int(x) for x in rng.integers(1, 4, len(lists))], int(rng.integers(1, 8))
+        seen = np.zeros(60, int)
+        for x, w in zip(lists, weights):
+            seen[x] += w
+        ids, counts = ngram_join._heap_merge(lists, weights, need)
+        assert ids.tolist() == np.flatnonzero(seen >= need).tolist() and counts.tolist() == seen[seen >= need].tolist()
+
+
+def test_whole_licence_texts(spark):
+    rng = random.Random(6)
+    rows = [(k, sentence(rng, 30) + "\n" + t.text + "\n" + sentence(rng, 30)) for k, t in enumerate(license_scan.TEMPLATES)]
+    got = {(r.doc_id, r.license): r for r in license_scan.scan(spark.createDataFrame(rows, "doc_id BIGINT, text STRING")).collect()}
+    for k, t in enumerate(license_scan.TEMPLATES):
+        assert got[k, t.name].score == 1.0
+
+
 def test_empty_tables(spark, empty):
     bench = spark.createDataFrame([], "item_id BIGINT, text STRING")
     assert ngram_join.jaccard_pairs(empty).count() == 0

@@ -1,13 +1,12 @@
 """The pipeline against a plain-Python version of all its stages."""
 
 import glob
-import hashlib
 
 import corpus_pipeline
 from conftest import DATA
-from test_operators import brute_pairs, brute_scores
+from test_operators import brute_copies, brute_pairs, brute_scores
 
-from pairlens.llm import bpe, decontam, langid, mixing, ngram_join, token_store
+from pairlens.llm import bpe, decontam, langid, ngram_join, token_store
 from pairlens.llm import vectext as V
 
 
@@ -65,25 +64,29 @@ def test_pipeline_against_brute_force(spark, tmp_path, monkeypatch):
     n = decontam.MATCH_WORDS
     grams = {tuple(w[k : k + n]) for w in items for k in range(len(w) - n + 1)}
     kept = [(i, c, s) for i, t, s in kept if (c := brute_clean(t, grams, n)) is not None]
-    tokens = {}
-    for _, t, s in kept:
-        tokens[s] = tokens.get(s, 0) + len(t.split())
-    roots = {s: round(x**0.5, 6) for s, x in tokens.items()}
     b = bpe.Bpe.load(bpe.TOKENIZER)
-    want = []
-    for i, t, s in kept:
-        rate = roots[s] / sum(roots.values()) * sum(tokens.values()) / tokens[s]
-        u = int(hashlib.md5(f"{mixing.SEED}|{i}".encode()).hexdigest()[:13], 16) / 2**52
-        want += [(i, b.encoding.encode_ordinary(t))] * (int(rate) + (u < rate - int(rate)))
+    ids = {i: b.encoding.encode_ordinary(t) for i, t, _ in kept}
+    want = [(i, ids[i]) for i, _, n in brute_copies(kept, lambda t: len(b.encoding.encode_ordinary(t))) for _ in range(n)]
 
-    monkeypatch.setattr(token_store, "shared_dir", lambda _: f"file://{tmp_path}/x/y")
+    monkeypatch.setattr(token_store, "shared_dir", lambda _: f"file://{tmp_path}/x")
     got = corpus_pipeline.run(spark, sf).collect()
-    (path,) = glob.glob(f"{tmp_path}/x/token_dictionaries/*.zdict")
+    (path,) = glob.glob(f"{tmp_path}/x/dict/*.zdict")
     dictionary = open(path, "rb").read()
     assert {r.dict_hash for r in got} == {token_store.dictionary_hash(dictionary)}
     assert sorted((r.doc_id, token_store.decode(bytes(r.payload), dictionary, r.id_bytes)) for r in got) == sorted(want)
 
 
+def test_pipeline_on_odd_and_empty_tables(spark, tmp_path):
+    words = [f"w{k}" for k in range(300)]
+    rows = [(1, " ".join(words), "en", "a", 9), (1, " ".join(words), "en", "a", 9), (2, None, "en", None, None), (None, "hello there", None, "a", 3), (3, "", "de", "b", 0), (4, "   ", None, None, None), (5, "hallo du da", "de", "b", 11), (6, "word " * 50_000, "en", "a", 5)]
+    schema = "doc_id BIGINT, text STRING, lang STRING, source STRING, n_chars BIGINT"
+    for name, data in (("odd", rows), ("empty", [])):
+        spark.createDataFrame(data, schema).write.parquet(f"file://{tmp_path}/{name}/documents.parquet")
+        spark.createDataFrame([(1, None), (2, "some item text")], "item_id BIGINT, text STRING").write.parquet(f"file://{tmp_path}/{name}/benchmark.parquet")
+        got = corpus_pipeline.run(spark, f"file://{tmp_path}/{name}").collect()
+        assert {r.doc_id for r in got} <= {1, 5, 6, None} and bool(got) == bool(data)
+
+
 def test_stages_keep_the_columns(spark):
     sf = f"{DATA}/sf0.001"
     docs = spark.read.parquet(f"{sf}/documents.parquet")
