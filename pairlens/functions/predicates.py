@@ -9,7 +9,7 @@ import re
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -224,3 +224,17 @@ def predicate_space(
 def space_table(df: DataFrame, space: PredicateSpace) -> DataFrame:
     """(bit, attribute, op, other, kind) rows of a space."""
     return df.sparkSession.createDataFrame([(i, p.a, p.op, p.b, p.kind) for i, p in enumerate(space.predicates)], "bit INT, attribute STRING, op STRING, other STRING, kind STRING")
+
+
+def register_predicates(spark: SparkSession, space: PredicateSpace, name: str = "dc_predicates") -> None:
+    """A table function of SQL: the (bit, predicate) rows of a mask, which is given as text, as it may pass BIGINT."""
+    texts = [str(p) for p in space.predicates]
+
+    class Predicates:
+        def eval(self, mask: str):
+            m = int(mask)
+            for bit, text in enumerate(texts):
+                if m >> bit & 1:
+                    yield bit, text
+
+    spark.udtf.register(name, F.udtf(Predicates, returnType="bit INT, predicate STRING"))

@@ -6,6 +6,7 @@ A null in a column that a predicate uses makes the predicate false, so such rows
 from __future__ import annotations
 
 from collections.abc import Iterator
+from decimal import Decimal
 from itertools import combinations
 
 import numpy as np
@@ -15,11 +16,16 @@ from pyspark.sql import functions as F
 
 from pairlens.functions.predicates import Dc
 
-BUCKETS = 64
+BUCKETS, MAX_BUCKETS, BUCKET_ROWS = 64, 1024, 250_000
 
 
 def _pairs(c: Column) -> Column:
-    return c * (c - 1)
+    return _wide(c) * (_wide(c) - 1)
+
+
+def _wide(c: Column) -> Column:
+    """A count whose square doesn't overflow."""
+    return c.cast("decimal(19,0)")
 
 
 def exact_agree(df: DataFrame, cols: list[str]) -> DataFrame:
@@ -39,14 +45,14 @@ def exact_eq_neq(df: DataFrame, eq: list[str], neq: list[str]) -> DataFrame:
     for c in neq:
         sign = sign * F.when(F.grouping(c) == 0, -1).otherwise(1)
     counted = rows.groupingSets([[F.col(c) for c in s] for s in sets], *[F.col(c) for c in cols]).agg(F.count("*").alias("c"), sign.alias("s"))
-    return counted.agg(F.coalesce(F.sum(F.col("s") * F.col("c") * F.col("c")), F.lit(0)).cast("bigint").alias("n_pairs"))
+    return counted.agg(F.coalesce(F.sum(F.col("s") * (_wide(F.col("c")) * _wide(F.col("c")))), F.lit(0)).cast("bigint").alias("n_pairs"))
 
 
 def exact_one_order(df: DataFrame, eq: list[str], col: str, strict: bool = True) -> DataFrame:
     """(n_pairs): pairs that agree on eq with x.col < y.col, which are as many as with >; with strict=False, <=."""
     by = df.select(*eq, col).dropna().groupBy(*eq, col).agg(F.count("*").alias("c"))
-    outer = by.groupBy(*eq).agg(F.sum("c").alias("n"), F.sum(F.col("c") * F.col("c")).alias("q"), F.sum(_pairs(F.col("c"))).alias("t"))
-    less = (F.col("n") * F.col("n") - F.col("q")) / 2
+    outer = by.groupBy(*eq).agg(F.sum("c").alias("n"), F.sum(_wide(F.col("c")) * _wide(F.col("c"))).alias("q"), F.sum(_pairs(F.col("c"))).alias("t"))
+    less = (_wide(F.col("n")) * _wide(F.col("n")) - F.col("q")) / 2
     return outer.agg(F.coalesce(F.sum(less if strict else less + F.col("t")), F.lit(0)).cast("bigint").alias("n_pairs"))
 
 
@@ -64,48 +70,64 @@ def descents(b: np.ndarray) -> int:
 
 
 def _descents_by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The sum of descents of ``__b`` over runs of equal ``g``; a run may go on in the next batch."""
-    total, g, b = 0, np.zeros(0, np.int64), np.zeros(0)
+    """The sum of descents of ``__b`` over runs of equal ``g``; a run may go on in the next batches, whose parts are joined when it ends."""
+    total, last, parts = 0, None, []
     for batch in batches:
-        if not batch.num_rows:
-            continue
-        g, b = np.concatenate([g, batch.column(0).to_numpy()]), np.concatenate([b, batch.column(1).to_numpy(zero_copy_only=False)]) if b.size else batch.column(1).to_numpy(zero_copy_only=False)
-        cut = np.flatnonzero(g[1:] != g[:-1]) + 1
-        total += sum(descents(x) for x in np.split(b, cut)[:-1])
-        last = cut[-1] if cut.size else 0
-        g, b = g[last:], b[last:]
-    total += descents(b)
+        g, b = batch.column(0).to_numpy(), batch.column(1).to_numpy(zero_copy_only=False)
+        cut = [0, *(np.flatnonzero(g[1:] != g[:-1]) + 1).tolist(), g.size]
+        for x, y in zip(cut, cut[1:]):
+            if y > x:
+                if last is None or g[x] != last:
+                    total += descents(np.concatenate(parts)) if parts else 0
+                    parts, last = [], g[x]
+                parts.append(b[x:y])
+    total += descents(np.concatenate(parts)) if parts else 0
     yield pa.RecordBatch.from_arrays([pa.array([total], pa.int64())], ["n"])
 
 
-def exact_two_order(df: DataFrame, eq: list[str], a: str, b: str, same: bool = False, buckets: int = BUCKETS) -> DataFrame:
+def _placed(df: DataFrame, column: str, cuts: list[float], to: str) -> DataFrame:
+    """Add the number of cuts that are at or below the column: a binary search in the JVM."""
+    from pyspark.ml.feature import Bucketizer
+
+    splits = [-float("inf"), *sorted(set(map(float, cuts))), float("inf")]
+    return Bucketizer(splits=splits, inputCol=column, outputCol=to, handleInvalid="keep").transform(df).withColumn(to, F.col(to).cast("int")) if len(splits) > 2 else df.withColumn(to, F.lit(0))
+
+
+def exact_two_order(df: DataFrame, eq: list[str], a: str, b: str, same: bool = False, buckets: int | None = None) -> DataFrame:
     """(n_pairs): pairs that agree on eq with x.a < y.a and x.b > y.b (same: x.b < y.b), in N log N.
 
     Rows go to cells of a-bucket and b-bucket. Pairs in other rows and columns of cells are counted from the cells' counts alone;
-    those of one a-bucket, and those of one b-bucket but different a-buckets, by merging within the bucket.
+    those of one a-bucket, and those of one b-bucket but different a-buckets, by merging within the bucket. Buckets grow with the rows (BUCKET_ROWS each), up to MAX_BUCKETS;
+    without eq the grid of cells, MAX_BUCKETS^2 numbers at most, is summed on the driver.
     """
     sign = -1 if same else 1
-    exact = lambda c: F.unix_micros(F.col(c).cast("timestamp")) if dict(df.dtypes)[c].startswith("timestamp") else F.col(c)
-    rows = df.select(*eq, exact(a).alias("__a"), (exact(b) * sign if dict(df.dtypes)[b] != "date" else F.datediff(F.col(b), F.lit("1970-01-01")) * sign).alias("__b")).dropna()
-    if dict(df.dtypes)[a] == "date":
-        rows = rows.withColumn("__a", F.datediff(F.col("__a"), F.lit("1970-01-01")))
+    types = dict(df.dtypes)
+    exact = lambda c: F.unix_micros(F.col(c).cast("timestamp")) if types[c].startswith("timestamp") else F.unix_date(c) if types[c] == "date" else F.col(c)
+    rows = df.select(*eq, exact(a).alias("__a"), (exact(b) * sign).alias("__b")).dropna()
     rows = rows.withColumn("__x", F.col("__a").cast("double")).withColumn("__y", F.col("__b").cast("double"))
-    grid = [i / buckets for i in range(1, buckets)]
-    cuts = rows.stat.approxQuantile(["__x", "__y"], grid, 0.001)
-    place = lambda c, qs: F.size(F.filter(F.array(*[F.lit(float(q)) for q in sorted(set(qs))]), lambda q: q <= F.col(c))) if qs else F.lit(0)
-    cells = rows.withColumn("__i", place("__x", cuts[0])).withColumn("__j", place("__y", cuts[1]))
+    if buckets is None:
+        buckets = BUCKETS if eq else min(MAX_BUCKETS, max(BUCKETS, -(-df.count() // BUCKET_ROWS)))
+    cuts = rows.stat.approxQuantile(["__x", "__y"], [i / buckets for i in range(1, buckets)], min(0.001, 0.1 / buckets))
+    cells = _placed(_placed(rows, "__x", cuts[0], "__i"), "__y", cuts[1], "__j")
     counts = cells.groupBy(*eq, "__i", "__j").agg(F.count("*").alias("c"))
-    # cells of a smaller a-bucket and a greater b-bucket; at most BUCKETS^2 cells a group
-    left = counts.select(*eq, F.col("__i").alias("i"), F.col("__j").alias("j"), F.col("c").alias("d"))
-    far = (counts.join(left, eq) if eq else counts.crossJoin(F.broadcast(left))).filter((F.col("i") < F.col("__i")) & (F.col("j") > F.col("__j"))).agg(F.sum(F.col("c") * F.col("d")).alias("n"))
+    if eq:  # cells of a smaller a-bucket and a greater b-bucket of the same group
+        left = counts.select(*eq, F.col("__i").alias("i"), F.col("__j").alias("j"), F.col("c").alias("d"))
+        far = counts.join(left, eq).filter((F.col("i") < F.col("__i")) & (F.col("j") > F.col("__j"))).agg(F.sum(_wide(F.col("c")) * _wide(F.col("d"))).alias("n"))
+    else:
+        grid = np.zeros((buckets + 1, buckets + 2), object)
+        for r in counts.toArrow().to_pylist():
+            grid[r["__i"], r["__j"]] = r["c"]
+        # above[i, j]: rows of smaller a-buckets and of b-buckets from j on
+        above = np.cumsum(np.cumsum(grid[:, ::-1], 1)[:, ::-1], 0)
+        n = int((grid[1:, :-1] * above[:-1, 1:]).sum())
+        far = df.sparkSession.createDataFrame([(Decimal(n),)], "n decimal(38,0)")
 
     def within(bucket: str, order: list[str]) -> DataFrame:
         keyed = cells.select(F.xxhash64(*eq, F.col(bucket)).alias("g"), *dict.fromkeys([*order, "__b"]))
         return keyed.repartition("g").sortWithinPartitions("g", *order).select("g", "__b").mapInArrow(_descents_by_run, "n bigint")
 
-    in_a = within("__i", ["__a", "__b"])
-    in_b = within("__j", ["__i", "__b"])
-    return far.unionByName(in_a).unionByName(in_b).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("bigint").alias("n_pairs"))
+    parts = far.unionByName(within("__i", ["__a", "__b"])).unionByName(within("__j", ["__i", "__b"]))
+    return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("bigint").alias("n_pairs"))
 
 
 def exact_bruteforce(df: DataFrame, dc: Dc, max_pairs: int = 1_000_000_000, null_mode: str = "false") -> DataFrame:
@@ -174,16 +196,14 @@ def exact_fds(df: DataFrame, pairs: list[tuple[str, str]]) -> DataFrame:
 
 
 def exact_ods(df: DataFrame, pairs: list[tuple[str, str]]) -> DataFrame:
-    """(lhs, rhs, holds): whether a greater lhs never has a lesser rhs, by one range-sorted pass with a running maximum a bucket and a check across buckets."""
-    parts = []
+    """(lhs, rhs, holds): whether a greater lhs never has a lesser rhs, by one pass over range partitions of lhs, of any ordered type, with a running maximum in each and a check across their few ends."""
+    parts, ranges = [], max(BUCKETS, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     for a, b in pairs:
         by = df.select(F.col(a).alias("a"), F.col(b).alias("b")).dropna().groupBy("a").agg(F.min("b").alias("lo"), F.max("b").alias("hi"))
-        cut = by.select(F.col("a").cast("double").alias("x")).stat.approxQuantile("x", [i / BUCKETS for i in range(1, BUCKETS)], 0.01) if dict(df.dtypes)[a] not in ("string",) and not dict(df.dtypes)[a].startswith("timestamp") else []
-        bucket = F.size(F.filter(F.array(*[F.lit(float(q)) for q in sorted(set(cut))]), lambda q: q <= F.col("a").cast("double"))) if cut else (F.date_trunc("day", "a") if dict(df.dtypes)[a].startswith("timestamp") else F.substring("a", 1, 8) if dict(df.dtypes)[a] == "string" else F.lit(0))
         w = Window.partitionBy("k").orderBy("a").rowsBetween(Window.unboundedPreceding, -1)
-        rows = by.withColumn("k", bucket)
+        rows = by.repartitionByRange(ranges, "a").withColumn("k", F.spark_partition_id())
         inner = rows.withColumn("m", F.max("hi").over(w)).groupBy("k").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.coalesce(F.bool_or(F.col("m") > F.col("lo")), F.lit(False)).alias("bad"))
-        across = inner.withColumn("m", F.max("hi").over(Window.orderBy("k").rowsBetween(Window.unboundedPreceding, -1)))
+        across = inner.withColumn("m", F.max("hi").over(Window.orderBy("k").rowsBetween(Window.unboundedPreceding, -1)))  # a row a range
         parts.append(across.agg(F.coalesce(F.bool_or(F.col("bad") | F.coalesce(F.col("m") > F.col("lo"), F.lit(False))), F.lit(False)).alias("bad")).select(F.lit(a).alias("lhs"), F.lit(b).alias("rhs"), (~F.col("bad")).alias("holds")))
     out = parts[0]
     for p in parts[1:]:

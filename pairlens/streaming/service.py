@@ -128,3 +128,24 @@ def windowed_tally(events: DataFrame, ts: str, columns: dict[str, str], size: st
 def session_tally(events: DataFrame, ts: str, by: str, gap: str) -> DataFrame:
     """(by, session start, n) of sessions that a gap ends."""
     return events.groupBy(F.session_window(ts, gap).alias("w"), by).agg(F.count("*").alias("n")).select(by, F.col("w.start").alias("start"), "n")
+
+
+def running_counts(stream: DataFrame, by: str, ts: str, lateness: str = "10 minutes") -> DataFrame:
+    """(key, n, late): by key, rows so far and those of them that came after the watermark had passed their time; a custom state of two counts a key, sent out whenever it changes."""
+    from collections.abc import Iterator
+
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, late = state.get if state.exists else (0, 0)
+        mark = state.getCurrentWatermarkMs()
+        for rows in batches:
+            n += len(rows)
+            late += int((rows["__ms"] < mark).sum())
+        state.update((n, late))
+        yield pd.DataFrame({"key": [key[0]], "n": [n], "late": [late]})
+
+    # the watermark is on a second column, so that rows behind it are counted and not dropped
+    timed = stream.select(F.col(by).cast("string").alias("key"), F.unix_millis(F.col(ts).cast("timestamp")).alias("__ms"), F.col(ts).cast("timestamp").alias("__ts")).withWatermark("__ts", lateness)
+    return timed.groupBy("key").applyInPandasWithState(step, "key STRING, n BIGINT, late BIGINT", "n BIGINT, late BIGINT", "update", GroupStateTimeout.NoTimeout)

@@ -614,3 +614,84 @@ def stream_replay_events(spark: SparkSession, sf: str) -> DataFrame:
     order = any("event_id" in x and "ts" in x and " and " in x for x in texts)
     return spark.createDataFrame([(n, state.n_alive, "x.event_id = y.event_id" in texts, order, before.n_rows == n)], "rows_in BIGINT, rows_alive BIGINT, event_key BOOLEAN, order_kept BOOLEAN, repeat_skipped BOOLEAN")
 
+
+# ---- S2, S14 to S19: surrounding operators
+
+
+def _read_back(kind: str) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        df, path = t(spark, sf, "supplier"), f"{shared_path(spark, 'files')}/supplier.{kind}"
+        (df.write.option("header", True).csv(path) if kind == "csv" else df.write.format(kind).save(path))
+        return tables.read_any(spark, path, df.schema).select(*df.columns)
+
+    return run
+
+
+for _k in ("csv", "json", "orc"):
+    put(f"op_read_{_k}", _read_back(_k), "SELECT * FROM supplier")
+
+
+@query("SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS month, CAST(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS INT) AS days, CAST(year(o_orderdate) AS INT) AS y, round(ln(1 + abs(o_totalprice)), 6) AS ln_price FROM orders")
+def op_dates_orders(spark: SparkSession, sf: str) -> DataFrame:
+    d = F.col("o_orderdate")
+    return t(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", d).cast("date").alias("month"), F.datediff(d.cast("date"), F.lit("1992-01-01").cast("date")).alias("days"), F.year(d).alias("y"), F.round(F.ln(1 + F.abs("o_totalprice")), 6).alias("ln_price"))
+
+
+@query("SELECT user_id, CAST(count(*) FILTER (event_type = 'purchase') AS BIGINT) AS purchases, CAST(count(DISTINCT event_type) AS INT) AS kinds FROM events GROUP BY 1")
+def op_maps_events(spark: SparkSession, sf: str) -> DataFrame:
+    by = t(spark, sf, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("c")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "c"))).alias("m"))
+    return by.select("user_id", F.coalesce(F.try_element_at("m", F.lit("purchase")), F.lit(0)).alias("purchases"), F.size(F.map_keys("m")).alias("kinds"))
+
+
+@query("SELECT vec_id, CAST(len(list_filter(embedding, lambda v: v > 0)) AS INT) AS positive, round(list_sum(list_transform(embedding, lambda v: v::DOUBLE * v::DOUBLE)), 4) AS norm2 FROM embeddings")
+def op_arrays_embeddings(spark: SparkSession, sf: str) -> DataFrame:
+    square = F.aggregate("embedding", F.lit(0.0), lambda a, v: a + v.cast("double") * v.cast("double"))
+    return t(spark, sf, "embeddings").select("vec_id", F.size(F.filter("embedding", lambda v: v > 0)).alias("positive"), F.round(square, 4).alias("norm2"))
+
+
+@query("SELECT l_returnflag, round(quantile_cont(l_quantity, 0.5), 6) AS median, CAST(bit_or(l_linenumber) AS INT) AS ones, bool_and(l_quantity > 0) AS positive, max_by(l_partkey, l_partkey) AS top FROM lineitem GROUP BY 1")
+def op_aggregates_lineitem(spark: SparkSession, sf: str) -> DataFrame:
+    return t(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.round(F.percentile("l_quantity", 0.5), 6).alias("median"), F.bit_or("l_linenumber").alias("ones"), F.bool_and(F.col("l_quantity") > 0).alias("positive"), F.max_by("l_partkey", "l_partkey").alias("top"))
+
+
+@query("SELECT true AS within FROM orders HAVING count(DISTINCT o_custkey) > 0")
+def op_approximate_orders(spark: SparkSession, sf: str) -> DataFrame:
+    """Approximate against exact distinct counts, at a relative error of 0.02 (five of its standard errors allowed)."""
+    row = t(spark, sf, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("a"), F.count_distinct("o_custkey").alias("e"))
+    return row.filter("e > 0").select((F.abs(F.col("a") - F.col("e")) <= 0.1 * F.col("e")).alias("within"))
+
+
+@query("SELECT CAST(least(100, count(*)) AS BIGINT) AS n, true AS same FROM orders")
+def op_merge_pools_orders(spark: SparkSession, sf: str) -> DataFrame:
+    """Two uniform samples of the least hashes, merged, are the sample of the whole."""
+    from pairlens.sources.rows import bottom_k, merge_pools
+
+    df = t(spark, sf, "orders")
+    merged = merge_pools(bottom_k(df.filter("o_orderkey % 2 = 0"), 100), bottom_k(df.filter("o_orderkey % 2 = 1"), 100), 100)
+    both = merged.withColumn("m", F.lit(1)).join(bottom_k(df, 100).select("o_orderkey", F.lit(1).alias("w")), "o_orderkey", "full")
+    return both.agg(F.count("m").alias("n"), F.bool_and(F.col("m").isNotNull() & F.col("w").isNotNull()).alias("same"))
+
+
+_MASK = PART.mask(_PAIRS[0])
+
+
+@query(f"SELECT * FROM (VALUES {_values([(b, str(PART.predicates[b])) for b in PART.bits(_MASK)])}) v(bit, predicate)")
+def op_table_function_predicates(spark: SparkSession, sf: str) -> DataFrame:
+    from pairlens.functions.predicates import register_predicates
+
+    register_predicates(spark, PART)
+    return spark.sql(f"SELECT * FROM dc_predicates('{_MASK}')")
+
+
+@query("SELECT event_type AS key, count(*) AS n FROM events GROUP BY 1")
+def op_stateful_counts_events(spark: SparkSession, sf: str) -> DataFrame:
+    """A stream of all events through a custom state by type; the last state of each."""
+    from pairlens.streaming.service import running_counts
+
+    root = shared_path(spark, "stream")
+    t(spark, sf, "events").repartition(3).write.parquet(f"{root}/in")
+    stream = spark.readStream.schema(t(spark, sf, "events").schema).option("maxFilesPerTrigger", 1).parquet(f"{root}/in")
+    q = running_counts(stream, "event_type", "ts").writeStream.outputMode("update").option("checkpointLocation", f"{root}/check").foreachBatch(lambda df, i: df.write.mode("overwrite").parquet(f"{root}/out/b={i}")).start()
+    q.processAllAvailable()
+    q.stop()
+    return spark.read.parquet(f"{root}/out").groupBy("key").agg(F.max("n").alias("n"))
