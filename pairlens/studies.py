@@ -476,7 +476,7 @@ def eps_sweep_part(spark: SparkSession, sf: str) -> DataFrame:
     source, space = _source(spark, sf, "part")
     rows = []
     for eps in (0.1, 0.01, 0.001, 0.0001):
-        state = SamplingProfiler(space, eps, max_level=1, max_draws=1 << 17).fit(source)
+        state = SamplingProfiler(space, eps, max_level=1, first_draws=64, max_draws=1 << 17).fit(source)
         c = state.candidates[space.mask(["x.p_partkey = y.p_partkey"])]
         rows.append((eps, posterior.draws_for_zero(eps, 0.95), c.n, c.status, state.pair_evaluations, len(emitted(state, eps))))
     return spark.createDataFrame(rows, "eps DOUBLE, draws_for_zero BIGINT, key_draws BIGINT, key_status STRING, pair_evaluations BIGINT, n_dcs INT")
