@@ -107,7 +107,7 @@ def exact_two_order(df: DataFrame, eq: list[str], a: str, b: str, same: bool = F
     rows = rows.withColumn("__x", F.col("__a").cast("double")).withColumn("__y", F.col("__b").cast("double"))
     if buckets is None:
         buckets = BUCKETS if eq else min(MAX_BUCKETS, max(BUCKETS, -(-df.count() // BUCKET_ROWS)))
-    cuts = rows.stat.approxQuantile(["__x", "__y"], [i / buckets for i in range(1, buckets)], min(0.001, 0.1 / buckets))
+    cuts = rows.stat.approxQuantile(["__x", "__y"], [i / buckets for i in range(1, buckets)], min(0.001, 0.1 / buckets)) if buckets > 1 else [[], []]
     cells = _placed(_placed(rows, "__x", cuts[0], "__i"), "__y", cuts[1], "__j")
     counts = cells.groupBy(*eq, "__i", "__j").agg(F.count("*").alias("c"))
     if eq:  # cells of a smaller a-bucket and a greater b-bucket of the same group

@@ -342,7 +342,76 @@ def test_session_and_service(spark, part, tmp_path):
     assert state.n_rows == 700 and live.on_batch(part, 1).n_rows == 700
 
 
+def test_every_option_of_the_profiler(spark, part):
+    space = predicate_space(part)
+    source = RowSource.of(part, "dense_key", "p_partkey")
+    small = {"first_draws": 1024, "max_draws": 4096, "gate_draws": 4096, "prefetch": 4096}
+    fit = lambda eps=0.2, **o: SamplingProfiler(space, eps, **{**small, **o}).fit(source)
+    relation = order_relation(space)
+    plain = fit()
+    spelled = lambda st: [c for c in emitted(st, 0.2) if c.level > 1]
+    assert plain.options["fetch_jobs"] == 1 and len(spelled(plain)) >= 1
+    # gates: each lets in what a stricter one does
+    sizes = {g: set(fit(gate=g).candidates) for g in lattice.GATES}
+    assert sizes["all_parents"] <= sizes["any_parent"] <= sizes["off"]
+    # a child from fresh draws starts where its parents' draws end, and comes to the same relation
+    fresh = fit(child="fresh")
+    assert all(c.start[0] > 0 for c in fresh.candidates.values() if c.level > 1 and c.n) and relation in fresh.candidates and fresh.candidates[relation].lowering
+    assert spelled(fit(confirm=True)) and spelled(fit(multiplicity="bonferroni")) and spelled(fit(partner="all"))
+    for o in ({"allocation": "uniform"}, {"allocation": "threshold"}, {"distribution": "normal"}, {"error": "independent"}, {"error": "beta"}, {"small": "exact"}, {"method": "xxhash64"}, {"prior": P.UNIFORM}):
+        st = fit(**o)
+        assert relation in st.candidates and st.candidates[relation].related, o
+    # criterion off: p <= eps alone
+    assert len(emitted(fit(0.01, criterion=False, gate="off"), 0.01, minimal=False, reduce=False)) > len(emitted(fit(0.01), 0.01, minimal=False, reduce=False))
+    # a ladder answers several eps by one set of tallies
+    ladder = fit([0.2, 0.01])
+    assert {space.text(c.mask) for c in emitted(ladder, 0.01)} <= {space.text(c.mask) for c in emitted(ladder, 0.2)} | {"x.p_retailprice = y.p_retailprice"}
+    # strict keys: a share of 5e-4 doesn't pass eps / 100
+    strict = fit(0.2, singleton="strict", eps_key=0.002, max_draws=8192)
+    assert {space.text(c.mask) for c in emitted(strict, 0.2) if c.level == 1} <= {"x.p_partkey = y.p_partkey", "x.p_retailprice = y.p_retailprice"} and len(emitted(fit(), 0.2)) > 0
+    # minimality: by class, keys hide no other kinds
+    every, some = emitted(plain, 0.2, minimal=False, reduce=False), emitted(plain, 0.2, minimal=True)
+    assert len(every) >= len(some)
+    # stop rules
+    assert fit(max_rounds=1).rounds == 1 and fit(budget=2048).pair_evaluations <= 2048 + 64 * len(space)
+    cut = fit(max_candidates=40)
+    assert cut.truncated and len(cut.candidates) <= 40 and metrics.run_report(spark, cut).first().truncated and not plain.truncated
+    more = SamplingProfiler(space, 0.2, **small)
+    cut.segments.append(type(cut.segments[0])(1, "all", 0, 2000))
+    for c in cut.candidates.values():
+        c.start.append(0)
+        c.used.append(0)
+    for m, parent in more.grow(cut):  # what was cut off is taken up by a later run
+        cut.candidates[m] = type(plain.candidates[relation])(m, parent=parent, start=[0, 0], used=[0, 0])
+    assert relation in more.run(cut, source).candidates and not cut.truncated
+
+
+def test_service_with_removals_and_a_window(spark, part, tmp_path):
+    p = SamplingProfiler(predicate_space(part), 0.2, max_draws=2048, gate_draws=1024, max_level=1, prefetch=2048)
+    live = ProfileService(f"file://{tmp_path}/ops", p, key="p_partkey", op="op")
+    row = lambda c, op: part.filter(c).selectExpr("*", f"'{op}' AS op")
+    live.on_batch(row("p_partkey < 300", "insert"), 0)
+    state = live.on_batch(row("p_partkey >= 300 AND p_partkey < 400", "insert").unionByName(row("p_partkey < 100", "delete")), 1)
+    assert (state.n_rows, state.n_alive) == (400, 300)
+    state = live.on_batch(row("p_partkey < 50 OR p_partkey >= 1990", "delete"), 2)  # gone already, or never there
+    assert (state.n_rows, state.n_alive) == (400, 300)
+    window = ProfileService(f"file://{tmp_path}/window", p, key="p_partkey", keep=250)
+    for i in range(4):
+        state = window.on_batch(part.filter(f"p_partkey >= {i * 100} AND p_partkey < {i * 100 + 100}"), i)
+    assert (state.n_rows, state.n_alive) == (400, 250)
+    c = state.candidates[p.space.canonical(p.space.mask(["x.p_partkey < y.p_partkey"]))]
+    assert c.n > 300 and abs(c.k / c.n - 0.5) < 4 * math.sqrt(0.25 / c.n)
+
+
+def test_two_orders_with_buckets_of_any_number(spark):
+    rng = np.random.default_rng(1)
+    rows = [(int(a), float(b)) for a, b in zip(rng.integers(0, 50, 400), rng.integers(0, 30, 400))]
+    df = spark.createDataFrame(rows, "a INT, b DOUBLE")
+    want = sum(x[0] < y[0] and x[1] > y[1] for x in rows for y in rows)
+    for buckets in (1, 2, 7, 200):
+        assert exact.exact_two_order(df, [], "a", "b", buckets=buckets).first()[0] == want
+
 
-@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(("tally", "dependence", "insert", "delete", "two_order", "fd_", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update", "discover", "classical", "worked", "upload", "stream", "point", "shortest"))))
+@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(("tally", "dependence", "insert", "delete", "two_order", "fd_", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update", "discover", "classical_exact", "classical_eps_nation", "worked", "point", "shortest", "op_table", "op_merge", "op_stateful"))))
 def test_queries_match_sql(spark, duck, name):
     assert rows_of(Q.queries()[name](spark, f"{DATA}/sf0.001")) == duck("sf0.001", Q.oracle_sql()[name])
