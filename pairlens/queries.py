@@ -359,8 +359,8 @@ def _discover(name: str, eps: float, drop: tuple[str, ...] = (), key: str | None
 
 
 for _n, _e, _k in (("part", 0.01, "p_partkey"), ("orders", 0.01, "o_orderkey"), ("events", 0.01, "event_id"), ("documents", 0.001, "doc_id")):
-    put(f"discover_{_n}", _discover(_n, _e, ("props",), _k))
-put("discover_conversations", _discover("conversations", 0.07, ("text",)))
+    put(f"discover_{_n}", _discover(_n, _e, (), _k))
+put("discover_conversations", _discover("conversations", 0.07))
 put("discover_lineitem", _discover("lineitem", 0.01))
 put("discover_j1", _discover("j1", 0.01))
 put("discover_ablation_ungated", _discover("part", 0.01, (), "p_partkey", gate="off"))

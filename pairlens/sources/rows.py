@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-BROADCAST_DRAWS = 1_000_000
+BROADCAST_DRAWS, BROADCAST_FILES = 1_000_000, 200_000
 ORD = "__ord"
 
 
@@ -58,7 +58,7 @@ class RowSource:
         if self.mode == "file_row":
             offsets = self.df.sparkSession.createDataFrame(list(self.files), "__f STRING, __base BIGINT")
             rows = self.df.select(*columns, F.col("_metadata.file_path").alias("__f"), F.col("_metadata.row_index").alias("__i"))
-            return rows.join(F.broadcast(offsets), "__f").select((F.col("__base") + F.col("__i")).alias(ORD), *columns)
+            return rows.join(F.broadcast(offsets) if len(self.files) <= BROADCAST_FILES else offsets, "__f").select((F.col("__base") + F.col("__i")).alias(ORD), *columns)
         return self.df.select(F.col(self.key).cast("bigint").alias(ORD), *columns)
 
     def touched(self, ordinals: DataFrame) -> RowSource:

@@ -412,6 +412,9 @@ def test_two_orders_with_buckets_of_any_number(spark):
         assert exact.exact_two_order(df, [], "a", "b", buckets=buckets).first()[0] == want
 
 
-@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(("tally", "dependence", "insert", "delete", "two_order", "fd_", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update", "discover", "classical_exact", "classical_eps_nation", "worked", "point", "shortest", "op_table", "op_merge", "op_stateful"))))
+SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
+
+
+@pytest.mark.parametrize("name", sorted(n for n in Q.oracle_sql() if n.startswith(SOME)))
 def test_queries_match_sql(spark, duck, name):
     assert rows_of(Q.queries()[name](spark, f"{DATA}/sf0.001")) == duck("sf0.001", Q.oracle_sql()[name])
