@@ -506,12 +506,12 @@ def row_scaling_lineitem(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame(rows, "rows BIGINT, draws BIGINT, scans INT, pair_evaluations BIGINT, candidates INT, state_bytes BIGINT, n_dcs INT, seconds DOUBLE")
 
 
-WIDTHS = (5, 10, 15, 20, 25, 30, 37)
+WIDTHS, CLASSICAL_WIDTHS = (5, 10, 15, 20, 25, 30, 37), (5, 15, 25)
 
 
 @query()
 def column_scaling_j3(spark: SparkSession, sf: str) -> DataFrame:
-    """Cost against columns on the seven-way star: sets looked at with the gate and in the whole lattice, and whether the classical method gives up."""
+    """Cost against columns on the seven-way star: sets looked at with the gate and in the whole lattice, and whether the classical method, on as many pairs, gives up (it is run at some widths; beyond MAX_ATTRIBUTES it refuses)."""
     wide = tables.joined(spark, sf, "j3")
     wide = wide.select(*wide.columns[: max(WIDTHS)])
     source = RowSource.of(wide, "pool", pool_size=POOL, folder=shared_path(spark, "j3"))
@@ -523,12 +523,13 @@ def column_scaling_j3(spark: SparkSession, sf: str) -> DataFrame:
         seconds = time.time() - began
         try:
             began = time.time()
-            classic = len(baselines.SampledClassic(space, 16_384, 0.01, max_sets=100_000).fit(source)) if w <= baselines.MAX_ATTRIBUTES else None
+            classic = len(baselines.SampledClassic(space, 16_384, 0.01, max_sets=100_000).fit(source)) if w in CLASSICAL_WIDTHS else None
             classic_seconds = time.time() - began if classic is not None else None
         except baselines.GaveUp:
             classic = classic_seconds = None
-        rows.append((w, len(space), len(state.candidates), lattice.lattice_size(space, 2) + lattice.lattice_size(space, 3), state.truncated, len(emitted(state)), seconds, classic, classic_seconds))
-    return spark.createDataFrame(rows, "columns INT, predicates INT, candidates INT, lattice BIGINT, truncated BOOLEAN, n_dcs INT, seconds DOUBLE, classical_dcs INT, classical_seconds DOUBLE")
+        gave_up = w > baselines.MAX_ATTRIBUTES or w in CLASSICAL_WIDTHS and classic is None
+        rows.append((w, len(space), len(state.candidates), lattice.lattice_size(space, 2) + lattice.lattice_size(space, 3), state.truncated, len(emitted(state)), seconds, classic, classic_seconds, gave_up))
+    return spark.createDataFrame(rows, "columns INT, predicates INT, candidates INT, lattice BIGINT, truncated BOOLEAN, n_dcs INT, seconds DOUBLE, classical_dcs INT, classical_seconds DOUBLE, classical_gave_up BOOLEAN")
 
 
 # ---- V16: focused tallies
