@@ -69,7 +69,7 @@ def minimal_covers(hist: list[tuple[int, int]], space: PredicateSpace, eps: floa
                 if seen_sets > max_sets:
                     raise GaveUp(f"more than {max_sets} sets")
                 hit = rows & has[b]
-                k = int(weight[hit].sum())
+                k = int(np.add.reduce(weight, where=hit))
                 if k <= eps * n:
                     out.append(Found(s, k, n))
                 else:

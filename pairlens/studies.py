@@ -506,7 +506,7 @@ def row_scaling_lineitem(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame(rows, "rows BIGINT, draws BIGINT, scans INT, pair_evaluations BIGINT, candidates INT, state_bytes BIGINT, n_dcs INT, seconds DOUBLE")
 
 
-WIDTHS, CLASSICAL_WIDTHS = (5, 10, 15, 20, 25, 30, 37), (5, 15, 25)
+WIDTHS, CLASSICAL_WIDTHS = (5, 10, 15, 20, 25, 30, 37), (5, 15)
 
 
 @query()
