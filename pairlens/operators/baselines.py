@@ -78,8 +78,9 @@ def minimal_covers(hist: list[tuple[int, int]], space: PredicateSpace, eps: floa
         level = nxt
     keep = {}
     for f in out:
-        m = space.canonical(f.mask)
-        keep.setdefault(m, Found(m, f.k, f.n))
+        m = space.canonical(f.mask)  # of mirror images, which hold of as many pairs, the canonical one's own count where there is one
+        if m == f.mask or m not in keep:
+            keep[m] = Found(m, f.k, f.n)
     return list(keep.values())
 
 
