@@ -1,10 +1,12 @@
 """The sampling profiler: functions against reference values, operators against exact counts, discovery, change, and uses."""
 
 import math
+import threading
 
 import numpy as np
 import pytest
 from conftest import DATA, rows_of
+from pyspark.sql import functions as F
 
 from pairlens import queries as Q
 from pairlens.functions import posterior as P
@@ -412,6 +414,37 @@ def test_two_orders_with_buckets_of_any_number(spark):
         assert exact.exact_two_order(df, [], "a", "b", buckets=buckets).first()[0] == want
 
 
+def _before(spark, seconds, f):
+    """What f returns; its jobs are cancelled, and so it fails, after that time."""
+    timer = threading.Timer(seconds, spark.sparkContext.cancelAllJobs)
+    timer.start()
+    try:
+        return f()
+    finally:
+        timer.cancel()
+
+
+def test_top_violators_by_group_counts(spark):
+    rng = np.random.default_rng(2)
+    some = lambda n: [None if v == 9 else int(v) for v in rng.integers(0, n, 300)]
+    rows = list(zip(some(150), some(4), some(10), some(3)))  # keys repeat; keys and a column have nulls
+    df = spark.createDataFrame(rows, "id INT, a INT, b INT, c INT")
+    for text in ("x.a = y.a and x.b != y.b", "x.a = y.a and x.b != y.b and x.c != y.c", "x.a = y.a and x.c = y.c", "x.b != y.b", "x.b = y.b and x.id != y.id", "x.id = y.id and x.b != y.b", "x.a < y.a and x.b != y.b"):
+        dc, want = Dc.parse(text), {}
+        holds = {"=": lambda u, v: u == v, "!=": lambda u, v: u != v, "<": lambda u, v: u < v}
+        at = {"id": 0, "a": 1, "b": 2, "c": 3}
+        for x in rows:
+            for y in rows:
+                if all(None not in (x[at[c]], y[at[c]]) and holds[op](x[at[c]], y[at[c]]) for c, op in [*((p.a, p.op) for p in dc.predicates), ("id", "!=")]):
+                    for r in (x, y):
+                        want[r[0]] = want.get(r[0], 0) + 1
+        assert [tuple(r) for r in exact.top_violators(df, dc, "id", 1000).collect()] == sorted(want.items(), key=lambda v: (-v[1], v[0]))
+    n = 300_000  # 6.75e10 ordered pairs agree on a and differ on b: by pairs it doesn't end in the time
+    df = spark.range(n).select("id", F.lit(1).alias("a"), (F.col("id") % 4 == 0).alias("b"))
+    got = _before(spark, 60, exact.top_violators(df, Dc.parse("x.a = y.a and x.b != y.b"), "id", 3).collect)
+    assert [tuple(r) for r in got] == [(i, 2 * 3 * n // 4) for i in (0, 4, 8)]
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
