@@ -2,6 +2,7 @@
 
 import math
 import threading
+from decimal import Decimal
 
 import numpy as np
 import pytest
@@ -445,6 +446,27 @@ def test_top_violators_by_group_counts(spark):
     assert [tuple(r) for r in got] == [(i, 2 * 3 * n // 4) for i in (0, 4, 8)]
 
 
+def _odd_rows():
+    rng = np.random.default_rng(3)
+    pick = lambda values: [values[i] for i in rng.integers(0, len(values), 150)]
+    return list(zip(pick([None, 1, 2, 3, 40, -7]), pick([0.0, -0.0, 1.5, float("nan"), float("inf"), None]), pick(["b", "a", "é", "", None]), pick([True, False]), pick([Decimal("1.10"), Decimal("1.1000000001"), Decimal("-3"), None])))
+
+
+def test_all_pairs_are_counted_at_any_size(spark):
+    df = spark.createDataFrame(_odd_rows(), "a INT, b DOUBLE, s STRING, t BOOLEAN, d DECIMAL(20,10)")
+    for text in ("x.a < y.a and x.b > y.b", "x.s < y.s and x.b <= y.b", "x.t != y.t and x.d > y.d and x.a >= y.a", "x.s = y.s and x.a != y.a", "x.b = y.b", "x.b < y.b", "x.a < y.a and x.a != y.a", "x.a < x.b and x.s = y.s"):
+        assert exact.exact_all_pairs(df, Dc.parse(text)).collect() == exact.exact_bruteforce(df, Dc.parse(text)).collect(), text
+    for few in (df.limit(0), df.limit(1)):
+        assert exact.exact_all_pairs(few, Dc.parse("x.a < y.a and x.b > y.b")).first()[0] == 0
+
+
+def test_all_pairs_of_customers_beyond_a_thousand_million(spark, tmp_path):
+    n, f = 40_000, lambda i: 7919 * i % 40_000
+    spark.range(n).selectExpr("id AS c_custkey", f"format_string('Customer#%09d', 7919 * id % {n}) AS c_name").write.parquet(f"{tmp_path}/customer.parquet")
+    want = exact.descents(f(np.arange(n)))
+    assert Q.queries()["allpairs_dc_customer"](spark, str(tmp_path)).first()[0] == want
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
