@@ -467,6 +467,45 @@ def test_all_pairs_of_customers_beyond_a_thousand_million(spark, tmp_path):
     assert Q.queries()["allpairs_dc_customer"](spark, str(tmp_path)).first()[0] == want
 
 
+def _copies(spark, folder, table, sf, key, k):
+    """k copies of a table in a new folder, with shifted keys."""
+    df = spark.read.parquet(f"{DATA}/{sf}/{table}.parquet")
+    shifted = df.crossJoin(spark.range(k).toDF("__copy")).withColumn(key, F.col(key) + df.count() * F.col("__copy")).drop("__copy")
+    shifted.write.parquet(f"{folder}/{table}.parquet")
+    return spark.read.parquet(f"{folder}/{table}.parquet")
+
+
+def _compared(df, space):
+    rows = exact.numbered(df, space.columns)
+    return baselines._collected(baselines.all_pair_bits(rows, rows, space), space)
+
+
+def test_counted_evidence_of_odd_rows(spark):
+    df = spark.createDataFrame(_odd_rows(), "a INT, b DOUBLE, s STRING, t BOOLEAN, d DECIMAL(20,10)")
+    for columns in (["a", "b", "s"], ["s", "t", "d"], ["a", "b", "d", "t"], ["t"]):
+        space = predicate_space(df, columns=columns, attr_kinds={"s": "ordered"})
+        assert sorted(baselines._collected(baselines.evidence_multiset(df, space), space)) == sorted(_compared(df, space))
+    for few in (df.limit(0), df.limit(1)):
+        assert baselines.evidence_multiset(few, predicate_space(few, columns=["a", "s"])).count() == 0
+    space = predicate_space(df, columns=["a", "b"], cross=True)  # not countable: pairs are compared, and no more than the default
+    assert sorted(baselines._collected(baselines.evidence_multiset(df, space), space)) == sorted(_compared(df, space))
+    with pytest.raises(baselines.GaveUp):
+        baselines.evidence_multiset(spark.range(8000).selectExpr("id AS a", "id AS b"), predicate_space(spark.range(2).selectExpr("id AS a", "id AS b"), cross=True))
+
+
+BEYOND = [
+    ("classical_eps_part", "part", "sf0.01", "p_partkey", 4, Q.PART, 0.01, 2),
+]
+
+
+@pytest.mark.parametrize("name, table, sf, key, k, space, eps, level", BEYOND)
+def test_classical_beyond_fifty_million_pairs(spark, tmp_path, name, table, sf, key, k, space, eps, level):
+    df = _copies(spark, tmp_path, table, sf, key, k)
+    assert df.count() ** 2 > 60_000_000
+    want = baselines.minimal_covers(_compared(df, space), space, eps, level)
+    assert {tuple(r) for r in Q.queries()[name](spark, str(tmp_path)).collect()} == {(space.text(f.mask), f.mask.bit_count(), f.k, f.n) for f in want}
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
