@@ -506,6 +506,22 @@ def test_classical_beyond_fifty_million_pairs(spark, tmp_path, name, table, sf,
     assert {tuple(r) for r in Q.queries()[name](spark, str(tmp_path)).collect()} == {(space.text(f.mask), f.mask.bit_count(), f.k, f.n) for f in want}
 
 
+def test_evidence_of_parts_beyond_a_thousand_million_pairs(spark, tmp_path):
+    """Of k copies with shifted keys: the evidence within the table k times, and between copies that with the keys in one order, a row with its own copies too."""
+    k, space = 16, Q.PART
+    base = spark.read.parquet(f"{DATA}/sf0.01/part.parquet")
+    n = _copies(spark, tmp_path, "part", "sf0.01", "p_partkey", k).count()
+    assert n * (n - 1) > 1_000_000_000
+    of = lambda ops, key: space.mask([p for p in space.predicates if (p.a == "p_partkey") == key and p.op in ops])
+    within = _compared(base, space)
+    want = {m: k * w for m, w in within}
+    for order in (of(("<", "<=", "!="), True), of((">", ">=", "!="), True)):
+        for m, w in [*((m & ~of(("<", "<=", "=", "!=", ">=", ">"), True), w) for m, w in within), (of(("=", "<=", ">="), False), base.count())]:
+            want[m | order] = want.get(m | order, 0) + k * (k - 1) // 2 * w
+    got = Q.queries()["evidence_multiset_part"](spark, str(tmp_path)).collect()
+    assert {r.w0: r.draws for r in got} == want and sum(r.draws for r in got) == n * (n - 1)
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
