@@ -523,6 +523,12 @@ def test_evidence_of_parts_beyond_a_thousand_million_pairs(spark, tmp_path):
     assert {r.w0: r.draws for r in got} == want and sum(r.draws for r in got) == n * (n - 1)
 
 
+def test_all_pairs_of_parts_beyond_a_thousand_million(spark, tmp_path):
+    df = _copies(spark, tmp_path, "part", "sf0.01", "p_partkey", 16)
+    assert df.count() ** 2 > 1_010_000_000
+    assert Q.queries()["allpairs_dc_part"](spark, str(tmp_path)).first()[0] == exact.exact_two_order(df, [], "p_partkey", "p_retailprice").first()[0]
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
