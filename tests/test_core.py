@@ -529,6 +529,14 @@ def test_all_pairs_of_parts_beyond_a_thousand_million(spark, tmp_path):
     assert Q.queries()["allpairs_dc_part"](spark, str(tmp_path)).first()[0] == exact.exact_two_order(df, [], "p_partkey", "p_retailprice").first()[0]
 
 
+def test_point_estimates_beyond_fifty_million_pairs(spark, tmp_path):
+    df = _copies(spark, tmp_path, "part", "sf0.01", "p_partkey", 4)
+    n = df.count()
+    assert n * (n - 1) > 60_000_000
+    want = [exact.exact_bruteforce(df, Dc.parse(text)).first()[0] for text in ("x.p_partkey < y.p_partkey and x.p_retailprice > y.p_retailprice", "x.p_partkey = y.p_partkey", "x.p_size = y.p_size and x.p_brand = y.p_brand")]
+    assert [(r.k, r.n) for r in Q.queries()["point_estimates_part"](spark, str(tmp_path)).collect()] == [(k, n * (n - 1)) for k in want]
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
