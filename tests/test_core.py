@@ -537,6 +537,15 @@ def test_point_estimates_beyond_fifty_million_pairs(spark, tmp_path):
     assert [(r.k, r.n) for r in Q.queries()["point_estimates_part"](spark, str(tmp_path)).collect()] == [(k, n * (n - 1)) for k in want]
 
 
+def test_all_pairs_of_suppliers_beyond_a_thousand_million(spark, duck, tmp_path):
+    """Pairs of one nation in one order of the balance: k * k times as many in k copies."""
+    n = _copies(spark, tmp_path, "supplier", "sf0.1", "s_suppkey", 32).count()
+    assert n * (n - 1) > 1_000_000_000
+    once = Q.queries()["allpairs_dc_supplier"](spark, f"{DATA}/sf0.1")
+    assert rows_of(once) == duck("sf0.1", Q.oracle_sql()["allpairs_dc_supplier"])
+    assert Q.queries()["allpairs_dc_supplier"](spark, str(tmp_path)).first()[0] == 32 * 32 * once.first()[0]
+
+
 SOME = ("tally_level2", "dependence", "two_order", "fd_violations_text", "evidence_multiset_nation", "posterior", "exact_", "expand", "focused", "update_remove_again", "update_window", "update_thinned", "update_subtract", "discover_steps_part_01", "discover_steps_conv", "classical_exact_nation", "classical_eps_nation", "worked", "op_table", "op_merge", "op_stateful")
 
 
