@@ -496,6 +496,7 @@ def test_counted_evidence_of_odd_rows(spark):
 BEYOND = [
     ("classical_eps_part", "part", "sf0.01", "p_partkey", 4, Q.PART, 0.01, 2),
     ("classical_eps_supplier", "supplier", "sf0.1", "s_suppkey", 8, Q.S, 0.01, 2),
+    ("classical_exact_supplier", "supplier", "sf0.1", "s_suppkey", 8, Q.S, 0.0, 3),
 ]
 
 
